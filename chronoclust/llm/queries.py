@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import chat_format, decontamination, near_duplicates, packing, quality_classifier, quality_rules, secret_scans, token_counts
+from . import chat_format, decontamination, fuzzy_passages, near_duplicates, packing, quality_classifier, quality_rules, repeated_bytes, secret_scans, token_counts
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -46,19 +46,27 @@ def op6_packing(spark, sf_dir):
     return packing.packed(_table(spark, sf_dir, "documents"), _vocabulary("word_bpe_49k.json"), end_id=2, window=4096)
 
 
+def op7_repeated_bytes(spark, sf_dir):
+    return repeated_bytes.without_repeats(_table(spark, sf_dir, "documents"), width=100)
+
+
 def op8_quality_classifier(spark, sf_dir):
     held_out = F.crc32(F.col("doc_id").cast("string")) % 4 == 2
     scored = quality_classifier.quality_scores(_table(spark, sf_dir, "documents"), _table(spark, sf_dir, "labels"), ~held_out)
     return scored.select("doc_id", held_out.alias("held_out"), "score", (F.col("score") >= 0.7).cast("int").alias("predicted"))
 
 
+def op9_fuzzy_passages(spark, sf_dir):
+    return fuzzy_passages.repeated_passages(_table(spark, sf_dir, "documents"))
+
+
 def op10_secret_scans(spark, sf_dir):
     found = secret_scans.secret_spans(_table(spark, sf_dir, "documents"))
     return found.select("doc_id", "n_assign", "n_access", "n_hex", "base_sha256", "spans")
 
 
 def queries() -> dict:
-    return {f.__name__: f for f in (op1_decontamination, op2_token_counts, op3_chat_format, op4_near_duplicates, op5_quality_rules, op6_packing, op8_quality_classifier, op10_secret_scans)}
+    return {f.__name__: f for f in (op1_decontamination, op2_token_counts, op3_chat_format, op4_near_duplicates, op5_quality_rules, op6_packing, op7_repeated_bytes, op8_quality_classifier, op9_fuzzy_passages, op10_secret_scans)}
 
 
 #: Pattern and word list of the contracts, in DuckDB's terms.
