@@ -5,11 +5,12 @@ its own ``gram``-byte substrings, the one with the smallest hash (winnowing), so
 represented by equal substrings at equal depth. Only suffixes at represented places are sorted, and
 only where the same substring stands at two places at least.
 
-1. Winnowed grams (hash, document, position); hashes that occur once are dropped by a map-side
-   combined count. Documents equal to an earlier one are settled by a digest of the whole text.
-2. One join with the texts (sent compressed) cuts the surroundings of each remaining place: at most
-   ``width - gram`` bytes before and ``width`` bytes from it on. Equal surroundings are
-   aggregated before the exchange; only the first place of each goes on.
+1. Winnowed grams (hash, document, position) with a digest of their surroundings, the bytes that a
+   string through the place can have. Places with equal surroundings are combined in each batch
+   before the exchange; all but the earliest are repeats at once. Grams that stand in one
+   surrounding only are dropped.
+2. One join with the texts (sent compressed) cuts the surroundings of the remaining first places: at
+   most ``width - gram`` bytes before and ``width`` bytes from it on.
 3. Groups of one gram are sorted on both sides of it, deep-shallow: multikey sort of machine words to
    a shallow depth, then blind tries order what is still tied. Common prefixes of neighbours give, for
    each depth d, classes of equal strings that begin d bytes before the gram. All but the earliest of
@@ -30,13 +31,14 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..plans.durable import cut
-from .textblocks import blocks
+from .textblocks import blocks, mix, powers
 from .winnow import byte_grams, picked
 
 WIDTH = 100
 GRAM = 32
 SHALLOW = 32
+#: Places that are combined before the exchange at a time.
+COMBINE = 150_000
 
 
 # --- deep-shallow sorting -------------------------------------------------------------------------
@@ -162,18 +164,82 @@ def repeated_depths(group: np.ndarray, left: np.ndarray, right: np.ndarray, room
 
 
 def _anchors(docs: DataFrame, width: int, gram: int) -> DataFrame:
+    """(gram, around, doc_id, at, room_left, room_right, known) of the represented places.
+
+    ``around`` digests all bytes that a string through the place can have. Of places with equal
+    surroundings among ``COMBINE`` at a time only the first goes on under its gram; the others are known to be
+    repeats (``known``) and are dealt out by document, so copies are combined before the exchange."""
+    before = width - gram
+
+    def combined(parts):
+        columns = [np.concatenate(c) for c in zip(*parts, strict=True)]
+        order = np.lexsort((columns[3], columns[2], columns[1], columns[0]))
+        columns = [c[order] for c in columns]
+        known = np.zeros(len(order), bool)
+        known[1:] = (columns[0][1:] == columns[0][:-1]) & (columns[1][1:] == columns[1][:-1])
+        columns[0] = np.where(known, mix(columns[2].astype(np.uint64)).astype(np.int64), columns[0])
+        return pa.RecordBatch.from_arrays([*map(pa.array, columns), pa.array(known)], names=["gram", "around", "doc_id", "at", "room_left", "room_right", "known"])
+
     def run(batches):
         for batch in batches:
-            ids = batch.column(0).to_numpy(zero_copy_only=False)
+            ids, parts = batch.column(0).to_numpy(zero_copy_only=False), []
             for first, _, data, offsets in blocks(batch.column(1)):
-                hashes, inside = byte_grams(data, offsets, gram)
-                long = np.diff(offsets) >= width
-                at = picked(hashes, inside, np.minimum(offsets, len(hashes)), width - gram + 1)
+                hashes, inside, sums, down = byte_grams(data, offsets, gram)
+                at = picked(hashes, inside, np.minimum(offsets, len(hashes)), before + 1)
                 row = np.searchsorted(offsets, at, "right") - 1
-                at, row = at[long[row]], row[long[row]]
-                yield pa.RecordBatch.from_arrays([pa.array(hashes[at].astype(np.int64)), pa.array(ids[first + row].astype(np.int64)), pa.array((at - offsets[row]).astype(np.int32))], names=["gram", "doc_id", "at"])
+                long = (np.diff(offsets) >= width)[row]
+                at, row = at[long], row[long]
+                left, right = np.minimum(at - offsets[row], before), np.minimum(offsets[row + 1] - at, width)
+                around = mix((sums[at + right] - sums[at - left]) * down[at - left] + (left * 1024 + right).astype(np.uint64))
+                parts.append((hashes[at].astype(np.int64), around.astype(np.int64), ids[first + row].astype(np.int64), (at - offsets[row]).astype(np.int32), left.astype(np.int32), right.astype(np.int32)))
+                if sum(len(x[0]) for x in parts) > COMBINE:
+                    yield combined(parts)
+                    parts = []
+            if parts:
+                yield combined(parts)
+
+    return docs.mapInArrow(run, "gram long, around long, doc_id long, at int, room_left int, room_right int, known boolean")
+
+
+def _settled(anchors: DataFrame) -> DataFrame:
+    """The same rows, without those whose gram stands in one surrounding only; ``known`` is now true
+    for every place whose surroundings stand at an earlier place too.
+
+    Rows of a gram arrive sorted and are passed on as they stream by; only the first one is held."""
 
-    return docs.mapInArrow(run, "gram long, doc_id long, at int")
+    def run(batches):
+        last, held, template = None, None, None
+        for batch in batches:
+            template = batch
+            known = batch.column(6).to_numpy(zero_copy_only=False)
+            rows = np.flatnonzero(~known)
+            out = [batch.filter(pa.array(known))]
+            if len(rows):
+                g, k = batch.column(0).to_numpy()[rows], batch.column(1).to_numpy()[rows]
+                same_g, same_k = np.empty(len(rows), bool), np.empty(len(rows), bool)
+                same_g[1:], same_k[1:] = g[1:] == g[:-1], k[1:] == k[:-1]
+                same_g[0], same_k[0] = last is not None and g[0] == last[0], last is not None and k[0] == last[1]
+                later = same_g & same_k
+                run_of = np.cumsum(~same_g)  # 0: the gram that the previous batch ended with
+                several = np.bincount(run_of[~later], minlength=run_of[-1] + 1)
+                emit = ~later & (several[run_of] > 1)
+                emit |= ~later & (run_of == 0)
+                if held is not None and several[0]:
+                    out.append(held)
+                    held = None
+                if run_of[-1] > 0:
+                    end = np.flatnonzero((run_of == run_of[-1]) & ~later)
+                    held = batch.slice(int(rows[end[0]]), 1) if len(end) == 1 else None
+                last = (g[-1], k[-1])
+                out.append(batch.take(pa.array(rows[emit])))
+                repeats = batch.take(pa.array(rows[later]))
+                out.append(pa.RecordBatch.from_arrays([*repeats.columns[:6], pa.array(np.ones(repeats.num_rows, bool))], schema=batch.schema))
+            yield from (b for b in out if b.num_rows)
+        if template is not None:
+            yield template.slice(0, 0)
+
+    dealt = anchors.repartition("gram").sortWithinPartitions("gram", "around", "doc_id", "at")
+    return dealt.mapInArrow(run, anchors.schema)
 
 
 def _compressed(docs: DataFrame) -> DataFrame:
@@ -185,24 +251,46 @@ def _compressed(docs: DataFrame) -> DataFrame:
 
 
 def _surroundings(placed: DataFrame, width: int, gram: int) -> DataFrame:
-    """(gram, doc_id, at, room_left, room_right, around) for each asked place of a text."""
-    before = width - gram
+    """Each asked place twice, once for either side: (gram, half, side, doc_id, at, room_left, room_right, around).
+
+    Side 0 serves strings that begin at most ``half`` bytes before the gram, side 1 the others; each
+    carries only the bytes that its strings can have, and is dealt out by the bytes that all of them have."""
+    before, half = width - gram, (width - gram) // 2
 
     def run(batches):
         for batch in batches:
             for doc, packed, grams, places in zip(*[c.to_pylist() for c in batch.columns], strict=True):
                 raw = zlib.decompress(packed)
-                n = len(raw)
-                padded = bytes(before) + raw + bytes(width)
-                at = np.array(places, np.int64)
-                around = [padded[p : p + before + width] for p in places]
-                yield pa.RecordBatch.from_arrays([pa.array(grams, pa.int64()), pa.array([doc] * len(at), pa.int64()), pa.array(at, pa.int32()), pa.array(np.minimum(at, before), pa.int32()), pa.array(np.minimum(n - at, width), pa.int32()), pa.array(around, pa.binary())], names=["gram", "doc_id", "at", "room_left", "room_right", "around"])
-
-    return placed.mapInArrow(run, "gram long, doc_id long, at int, room_left int, room_right int, around binary")
-
-
-def _repeats(firsts: DataFrame, width: int, gram: int) -> DataFrame:
-    """(doc_id, start, end): ranges covered by strings that begin earlier, for the first place of each surrounding."""
+                padded = np.frombuffer(bytes(before) + raw + bytes(width), np.uint8)
+                at, grams = np.array(places, np.int64), np.array(grams, np.int64)
+                around = padded[at[:, None] + np.arange(before + width)]
+                left, right = np.minimum(at, before), np.minimum(len(raw) - at, width)
+                for side, fits, lo, hi, a, b in ((0, right >= width - half, before - half, before + width, before + gram, before + width - half), (1, left > half, 0, before + width - half - 1, before - half - 1, before)):
+                    part = np.ascontiguousarray(around[fits])
+                    same = np.ascontiguousarray(part[:, a:b]).astype(np.uint64) + np.uint64(1)
+                    key = mix((same * powers(b - a)[: b - a]).sum(1, dtype=np.uint64) + np.uint64(side)).astype(np.int64)
+                    text = np.ascontiguousarray(part[:, lo:hi])
+                    n, size = text.shape
+                    binary = pa.FixedSizeBinaryArray.from_buffers(pa.binary(size), n, [None, pa.py_buffer(text.tobytes())]).cast(pa.binary())
+                    yield pa.RecordBatch.from_arrays([pa.array(grams[fits]), pa.array(key), pa.array(np.full(n, side, np.int32)), pa.array(np.full(n, doc, np.int64)), pa.array(at[fits].astype(np.int32)), pa.array(left[fits].astype(np.int32)), pa.array(right[fits].astype(np.int32)), binary], names=["gram", "half", "side", "doc_id", "at", "room_left", "room_right", "around"])
+
+    def joined(batches):
+        held, rows = [], 0
+        for b in run(batches):
+            held.append(b)
+            rows += b.num_rows
+            if rows > 8192:
+                yield pa.Table.from_batches(held).combine_chunks().to_batches()[0]
+                held, rows = [], 0
+        if rows:
+            yield pa.Table.from_batches(held).combine_chunks().to_batches()[0]
+
+    return placed.mapInArrow(joined, "gram long, half long, side int, doc_id long, at int, room_left int, room_right int, around binary")
+
+
+def _repeats(sides: DataFrame, width: int, gram: int) -> DataFrame:
+    """(doc_id, start, end): ranges covered by strings that begin earlier, for the first place of each surrounding
+    (twice, as :func:`_surroundings` gives it)."""
     before, half = width - gram, (width - gram) // 2
 
     def run(batches):
@@ -216,17 +304,18 @@ def _repeats(firsts: DataFrame, width: int, gram: int) -> DataFrame:
             many = np.bincount(group)[group] > 1
             if not many.any():
                 return None
-            around = np.frombuffer(b"".join(table.column("around").filter(pa.array(many)).to_pylist()), np.uint8).reshape(-1, before + width)
             doc, at, room_l, room_r = (table.column(c).to_numpy()[many].astype(np.int64) for c in ("doc_id", "at", "room_left", "room_right"))
-            group, side = group[many], side[many]
+            group, side, around = group[many], side[many], table.column("around").filter(pa.array(many))
             for s, depths in ((0, range(half + 1)), (1, range(half + 1, before + 1))):
                 mine = np.flatnonzero(side == s)
                 if len(mine) < 2:
                     continue
                 rank = np.empty(len(mine), np.int64)
                 rank[np.lexsort((at[mine], doc[mine]))] = np.arange(len(mine))
-                text = around[mine]
-                low, high = repeated_depths(group[mine], text[:, :before][:, ::-1], text[:, before:], room_l[mine], room_r[mine], rank, depths, width)
+                # side 0 holds ``half`` bytes before the gram, side 1 all ``before``; what is missing is never compared
+                ahead = half if s == 0 else before
+                text = np.frombuffer(b"".join(around.take(pa.array(mine)).to_pylist()), np.uint8).reshape(len(mine), -1)
+                low, high = repeated_depths(group[mine], text[:, :ahead][:, ::-1], text[:, ahead:], room_l[mine], room_r[mine], rank, depths, width)
                 hit = np.flatnonzero(high >= 0)
                 pairs.append((doc[mine][hit], at[mine][hit] - high[hit], at[mine][hit] - low[hit] + width))
             if not pairs:
@@ -248,14 +337,7 @@ def _repeats(firsts: DataFrame, width: int, gram: int) -> DataFrame:
         if held and (out := solve(pa.Table.from_batches(held))) is not None:
             yield out
 
-    # Strings that begin at most ``half`` bytes before the gram hold the next half + of its right side.
-    tail = F.substring("around", before + gram + 1, before - half)
-    sides = F.array(
-        F.struct(F.lit(0).alias("side"), F.xxhash64(tail, F.lit(0)).alias("half"), (F.col("room_right") >= width - half).alias("fits")),
-        F.struct(F.lit(1).alias("side"), F.xxhash64(F.substring("around", before - half, half + 1), F.lit(1)).alias("half"), (F.col("room_left") > half).alias("fits")),
-    )
-    dealt = firsts.select("*", F.explode(sides).alias("s")).where("s.fits").select("gram", "s.half", "s.side", "around", "doc_id", "at", "room_left", "room_right")
-    dealt = dealt.repartition("gram", "half").sortWithinPartitions("gram", "half", "side")
+    dealt = sides.repartition("gram", "half").sortWithinPartitions("gram", "half", "side")
     return dealt.mapInArrow(run, "doc_id long, start long, end long")
 
 
@@ -296,27 +378,14 @@ def without_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     empty table gives an empty result.
     """
     texts = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"))
-    whole = texts.select("doc_id", F.coalesce("text", F.lit("")).alias("t")).select("doc_id", F.xxhash64("t").alias("h1"), F.xxhash64(F.lit(7), "t").alias("h2"), F.octet_length("t").cast("long").alias("n"))
-    whole = cut(whole)
-    named = whole.where(f"doc_id is not null and n >= {width}")
-    leads = named.groupBy("h1", "h2", "n").agg(F.min("doc_id").alias("lead"))
-    copies = cut(named.join(leads, ["h1", "h2", "n"]).where("doc_id > lead").select("doc_id", "n").distinct())
-    anchors = _anchors(texts.where("doc_id is not null"), width, gram)
-    shared = anchors.groupBy("gram").agg(F.count("*").alias("c")).where("c > 1").select("gram")
-    asked = anchors.join(shared, "gram").join(copies.select("doc_id"), "doc_id", "left_anti").groupBy("doc_id").agg(F.collect_list("gram").alias("grams"), F.collect_list("at").alias("places"))
-    placed = _compressed(texts.where("doc_id is not null")).join(asked, "doc_id").select("doc_id", "packed", "grams", "places")
-    around = _written(_surroundings(placed, width, gram))
-    key = ["gram", "around", "room_left", "room_right"]
-    firsts = around.groupBy(*key).agg(F.min(F.struct("doc_id", "at")).alias("f"), F.count("*").alias("c"))
-    first_places = firsts.select(*key, "f.doc_id", "f.at")
-    ranges = _repeats(first_places, width, gram)
-    # Later places of equal surroundings: all strings that fit are repeats.
-    digest = lambda d: d.select(F.xxhash64("gram", "around", "room_left", "room_right").alias("k1"), F.xxhash64(F.lit(5), "around", "gram", "room_left", "room_right").alias("k2"), *[c for c in d.columns if c not in ("around", "gram")])
-    homes = digest(firsts.where("c > 1").select(*key, F.col("f.doc_id").alias("home_doc"), F.col("f.at").alias("home_at"))).select("k1", "k2", "home_doc", "home_at")
-    later = digest(around).join(homes, ["k1", "k2"]).where("doc_id > home_doc or (doc_id = home_doc and at > home_at)").where(F.col("room_left") + F.col("room_right") >= width)
-    later = later.select("doc_id", (F.col("at") - F.col("room_left")).cast("long").alias("start"), (F.col("at") + F.col("room_right")).cast("long").alias("end"))
-    marks = ranges.unionByName(later).unionByName(copies.select("doc_id", F.lit(0).cast("long").alias("start"), F.col("n").alias("end"))).distinct()
-    marks = marks.groupBy("doc_id").agg(F.sort_array(F.collect_list(F.struct("start", "end"))).alias("r")).select("doc_id", F.col("r.start").alias("starts"), F.col("r.end").alias("ends"))
+    named = texts.where("doc_id is not null")
+    places = _written(_settled(_anchors(named, width, gram)))
+    # Later places of equal surroundings: every string that fits is a repeat.
+    later = places.where("known").where(F.col("room_left") + F.col("room_right") >= width).select("doc_id", (F.col("at") - F.col("room_left")).cast("long").alias("start"), (F.col("at") + F.col("room_right")).cast("long").alias("end"))
+    asked = places.where("not known").groupBy("doc_id").agg(F.collect_list("gram").alias("grams"), F.collect_list("at").alias("places"))
+    placed = _compressed(named).join(asked, "doc_id").select("doc_id", "packed", "grams", "places")
+    ranges = _repeats(_surroundings(placed, width, gram), width, gram)
+    marks = ranges.unionByName(later).groupBy("doc_id").agg(F.sort_array(F.collect_set(F.struct("start", "end"))).alias("r")).select("doc_id", F.col("r.start").alias("starts"), F.col("r.end").alias("ends"))
     return _cut_out(_compressed(texts).join(marks, "doc_id", "left").select("doc_id", "packed", "starts", "ends"))
 
 

@@ -14,6 +14,7 @@ import pyarrow as pa
 import pyarrow.compute as pc
 
 BLOCK_BYTES = 1 << 20
+SLICE_ROWS = 512
 _U = np.uint64
 _SPACE = np.zeros(256, bool)
 _SPACE[[9, 10, 11, 12, 13, 32]] = True
@@ -48,17 +49,16 @@ _LANE = mix(np.arange(1, 4097, dtype=np.uint64) * _U(0xC2B2AE3D27D4EB4F)) | _U(1
 def blocks(column: pa.Array, limit: int = BLOCK_BYTES) -> Iterator[tuple[int, int, np.ndarray, np.ndarray]]:
     """``(first row, end row, bytes, offsets)`` of runs of rows; null texts are empty."""
     column = column.combine_chunks() if isinstance(column, pa.ChunkedArray) else column
-    column = pc.fill_null(column, "").cast(pa.large_string())
-    if not len(column):
-        return
-    off = np.frombuffer(column.buffers()[1], np.int64)[column.offset : column.offset + len(column) + 1]
-    raw = np.frombuffer(column.buffers()[2] or b"", np.uint8)
-    first = 0
-    while first < len(column):
-        end = max(first + 1, int(np.searchsorted(off, off[first] + limit, "right")) - 1)
-        end = min(end, len(column), first + 4096)
-        yield first, end, raw[off[first] : off[end]], off[first : end + 1] - off[first]
-        first = end
+    for begin in range(0, len(column), SLICE_ROWS):  # conversions copy a slice at a time
+        part = pc.fill_null(column.slice(begin, SLICE_ROWS), "").cast(pa.large_string())
+        off = np.frombuffer(part.buffers()[1], np.int64)[part.offset : part.offset + len(part) + 1]
+        raw = np.frombuffer(part.buffers()[2] or b"", np.uint8)
+        first = 0
+        while first < len(part):
+            end = min(max(first + 1, int(np.searchsorted(off, off[first] + limit, "right")) - 1), len(part))
+            yield begin + first, begin + end, raw[off[first] : off[end]], off[first : end + 1] - off[first]
+            first = end
+    pa.default_memory_pool().release_unused()
 
 
 @dataclass

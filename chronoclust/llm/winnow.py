@@ -58,17 +58,18 @@ def _power_tables(n: int) -> tuple[np.ndarray, np.ndarray]:
     return _tables[0]
 
 
-def byte_grams(data: np.ndarray, offsets: np.ndarray, size: int) -> tuple[np.ndarray, np.ndarray]:
-    """Hash of the ``size`` bytes from each position on, and whether they lie within one row."""
+def byte_grams(data: np.ndarray, offsets: np.ndarray, size: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """Hash of the ``size`` bytes from each position on, whether they lie within one row, and the prefix
+    sums and factors from which the hash of any range [a, b) is ``(sums[b] - sums[a]) * down[a]``."""
     n = len(data)
-    if n < size:
-        return np.zeros(0, np.uint64), np.zeros(0, bool)
     up, down = _power_tables(n + 1)
     sums = np.zeros(n + 1, np.uint64)
+    if n < size:
+        return np.zeros(0, np.uint64), np.zeros(0, bool), sums, down
     np.cumsum(_BYTE[data] * up[:n], out=sums[1:])
     out = mix((sums[size:] - sums[: n - size + 1]) * down[: n - size + 1])
     cross = np.zeros(n + 1, np.int64)
     lo = np.maximum(offsets[1:-1] - size + 1, 0)
     np.add.at(cross, lo, 1)
     np.add.at(cross, offsets[1:-1], -1)
-    return out, np.cumsum(cross)[: n - size + 1] == 0
+    return out, np.cumsum(cross)[: n - size + 1] == 0, sums, down
