@@ -108,7 +108,8 @@ def run_available(spark: SparkSession, sf_dir: str, build, name: str, mode: str
     source = f"{path}*"  # a glob: a file source reads folders
     query = f"{name}_{uuid.uuid4().hex[:8]}"
     base = spark.conf.get("spark.checkpoint.dir", None) or tempfile.gettempdir()
-    stream = build(spark.readStream.schema(schema).parquet(source)).writeStream.format("memory").queryName(query).outputMode(mode).option("checkpointLocation", f"{base}/{query}").trigger(availableNow=True).start()
+    rows = spark.readStream.schema(schema).parquet(source)
+    stream = build(rows.withColumn("ts", F.col("ts").cast("timestamp"))).writeStream.format("memory").queryName(query).outputMode(mode).option("checkpointLocation", f"{base}/{query}").trigger(availableNow=True).start()
     stream.awaitTermination()
     return spark.table(query)
 
