@@ -2,9 +2,10 @@
 
 from __future__ import annotations
 
+import gc
 import tempfile
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 
 
 def cut(df: DataFrame) -> DataFrame:
@@ -18,3 +19,12 @@ def cut(df: DataFrame) -> DataFrame:
     if context.getCheckpointDir() is None:
         context.setCheckpointDir(spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="ck-"))
     return df.checkpoint(eager=True)
+
+
+def release(spark: SparkSession) -> None:
+    """Let Spark delete shuffle and checkpoint files of plans that nothing refers to any more.
+
+    Spark deletes them when the driver's garbage is collected, which an idle driver does rarely; a job of
+    several rounds asks for it between rounds, so that the disk holds one round's files only."""
+    gc.collect()
+    spark.sparkContext._jvm.System.gc()
