@@ -8,15 +8,15 @@ Plan (n documents, k retained values each; nothing is quadratic in a group's siz
    hub, chosen by a hash of member *and* value: a pair that overlaps by 3/4 shares about 3k/4 lists,
    so each document meets about 3k/4 different partners of its group, at a cost of k rows a document.
 3. The bottom-k of the union of both sketches estimates the similarity and discards chance partners.
-4. The best estimated partner of each class is confirmed first on the full sets; partners that these
-   links have already brought into one component need no further comparison, all others are confirmed.
-   Rounds with other hubs follow over lists whose members still lie in several components, until a
-   round adds no link.
+4. In the first round each class is confirmed on the full sets with its best estimated partner. In a second
+   round every list that still holds several components gets ``HUBS`` hubs, and all estimated
+   partners in other components are confirmed.
 """
 
 from __future__ import annotations
 
 import math
+import zlib
 from collections.abc import Iterator
 
 import numpy as np
@@ -25,12 +25,13 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..operators.components import components
-from ..plans.durable import cut
+from ..plans.durable import cut, release
 from .textblocks import blocks, mix, sequence_hash, words
 
 SHINGLE = 5
 PERCENT = 75
 RETAINED = 24
+HUBS = 3
 _SALT = np.uint64(0xA0761D6478BD642F)
 
 
@@ -72,26 +73,45 @@ def sketches(docs: DataFrame, id_col: str, text_col: str, shingle: int, retained
     return picked.mapInArrow(run, "doc_id long, n_shingles long, set_lo long, set_hi long, sketch array<long>")
 
 
-def full_sets(docs: DataFrame, id_col: str, text_col: str, shingle: int) -> DataFrame:
+def _sets_of(docs: DataFrame, ends: DataFrame, id_col: str, text_col: str, shingle: int) -> DataFrame:
+    """(doc_id, members): full shingle sets of the documents ``ends``. The texts travel compressed."""
+
+    def pack(batches):
+        for batch in batches:
+            small = [zlib.compress((t or "").encode(), 1) for t in batch.column(1).to_pylist()]
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(small, pa.binary())], names=["doc_id", "packed"])
+
     def run(batches):
         for batch in batches:
-            kept = [s.astype(np.int64) for s in _sets(batch.column(1), shingle)]
-            ends = np.cumsum([0, *map(len, kept)]).astype(np.int64)
-            flat = np.concatenate(kept) if kept else np.zeros(0, np.int64)
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.LargeListArray.from_arrays(pa.array(ends), pa.array(flat)).cast(pa.list_(pa.int64()))], names=["doc_id", "members"])
+            for at in range(0, batch.num_rows, 256):
+                part = batch.slice(at, 256)
+                texts = pa.array([zlib.decompress(x).decode() for x in part.column(1).to_pylist()], pa.string())
+                kept = [s.astype(np.int64) for s in _sets(texts, shingle)]
+                ends_ = np.cumsum([0, *map(len, kept)]).astype(np.int32)
+                yield pa.RecordBatch.from_arrays([part.column(0), pa.ListArray.from_arrays(pa.array(ends_), pa.array(np.concatenate(kept)))], names=["doc_id", "members"])
+
+    picked = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text")).where("doc_id is not null")
+    asked = picked.mapInArrow(pack, "doc_id long, packed binary").join(ends, "doc_id", "left_semi")
+    return asked.mapInArrow(run, "doc_id long, members array<long>").groupBy("doc_id").agg(F.max("members").alias("members"))
+
+
+def _labelled(classes: DataFrame, label: DataFrame | None) -> DataFrame:
+    """Classes with their component so far."""
+    if label is None:
+        return classes.withColumn("comp", F.col("rep"))
+    return classes.join(label.select(F.col("vertex").alias("rep"), F.col("component").alias("comp")), "rep", "left").withColumn("comp", F.coalesce("comp", "rep"))
 
-    picked = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"))
-    return picked.mapInArrow(run, "doc_id long, members array<long>")
 
+def _partners(classes: DataFrame, hubs: int, percent: int) -> DataFrame:
+    """(x, y, shared): classes that meet a hub of a list in another component, sizes compatible.
 
-def _partners(classes: DataFrame, salt: int, percent: int) -> DataFrame:
-    """(x, y): class and hub of each shared list, sizes compatible, not yet in one component."""
+    ``shared`` counts the meetings. The hubs of a list are minima of different hashes, combined on the map side."""
     lists = classes.select("rep", "n", "comp", F.explode("sketch").alias("value"))
-    order = F.xxhash64("rep", "value", F.lit(salt))
-    hubs = lists.groupBy("value").agg(F.min(F.struct(order.alias("o"), "rep", "n", "comp")).alias("hub"), F.count("*").alias("size")).where("size > 1")
-    met = lists.join(hubs.select("value", F.col("hub.rep").alias("other"), F.col("hub.n").alias("other_n"), F.col("hub.comp").alias("other_comp")), "value")
-    met = met.where((F.col("comp") != F.col("other_comp")) & (F.lit(100) * F.least("n", "other_n") >= F.lit(percent) * F.greatest("n", "other_n")))
-    return met.select(F.least("rep", "other").alias("x"), F.greatest("rep", "other").alias("y")).distinct()
+    least = lambda s: F.min(F.struct(F.xxhash64("rep", "value", F.lit(s)).alias("o"), "rep", "n", "comp")).alias(f"h{s}")
+    found = lists.groupBy("value").agg(*[least(s) for s in range(hubs)], F.min("comp").alias("c1"), F.max("comp").alias("c2")).where("c1 < c2")
+    heads = found.select("value", F.explode(F.array_distinct(F.array(*[F.struct(F.col(f"h{s}.rep").alias("other"), F.col(f"h{s}.n").alias("other_n"), F.col(f"h{s}.comp").alias("other_comp")) for s in range(hubs)]))).alias("h")).select("value", "h.*")
+    met = lists.join(heads, "value").where((F.col("comp") != F.col("other_comp")) & (F.lit(100) * F.least("n", "other_n") >= F.lit(percent) * F.greatest("n", "other_n")))
+    return met.groupBy(F.least("rep", "other").alias("x"), F.greatest("rep", "other").alias("y")).agg(F.count("*").alias("shared"))
 
 
 def _estimated(pairs: DataFrame, classes: DataFrame, retained: int, percent: int) -> DataFrame:
@@ -113,7 +133,7 @@ def _confirmed(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     return sized.where(F.lit(100) * F.col("common") >= F.lit(percent) * (F.col("total") - F.col("common"))).select("x", "y")
 
 
-def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", shingle: int = SHINGLE, percent: int = PERCENT, retained: int = RETAINED, rounds: int = 3) -> DataFrame:
+def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", shingle: int = SHINGLE, percent: int = PERCENT, retained: int = RETAINED) -> DataFrame:
     """One row per row of ``docs``: doc_id, n_shingles, component_id, kept.
 
     Two documents are linked when 100*|A∩B| >= percent*|A∪B| for their sets of distinct
@@ -126,37 +146,27 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     found = cut(sketches(docs, id_col, text_col, shingle, retained))
     key = ["n_shingles", "set_lo", "set_hi"]
     known = found.where("doc_id is not null and n_shingles > 0")
-    classes = cut(known.groupBy(*key).agg(F.min("doc_id").alias("rep"), F.first("sketch").alias("sketch")).withColumns({"comp": F.col("rep"), "n": F.col("n_shingles")}))
-    current, links, sets, tried = classes, None, None, None
-    for r in range(rounds):
-        pairs = _partners(current, r, percent)
-        if tried is not None:
-            pairs = pairs.join(tried, ["x", "y"], "left_anti")
-        pairs = cut(_estimated(pairs, classes, retained, percent))
+    classes = cut(known.groupBy(*key).agg(F.min("doc_id").alias("rep"), F.first("sketch").alias("sketch")).withColumn("n", F.col("n_shingles")))
+    links, sets, label = None, None, None
+    for hubs in (1, HUBS):
+        pairs = _partners(_labelled(classes, label), hubs, percent)
+        pairs = cut(_estimated(pairs.select("x", "y"), classes, retained, percent))
+        if hubs == 1:  # first the best estimated partner of either side
+            best = lambda own, other: pairs.groupBy(F.col(own).alias("doc")).agg(F.max(F.struct("est", F.col(other).alias("mate"))).alias("b")).select(F.least("doc", "b.mate").alias("x"), F.greatest("doc", "b.mate").alias("y"))  # noqa: B023, E731
+            pairs = cut(best("x", "y").unionByName(best("y", "x")).distinct())
         if pairs.isEmpty():
-            break
+            continue
+        release(docs.sparkSession)
         ends = pairs.select(F.col("x").alias("doc_id")).union(pairs.select("y")).distinct()
         if sets is not None:
             ends = ends.join(sets.select("doc_id"), "doc_id", "left_anti")
-        texts = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text")).join(ends, "doc_id", "left_semi")
-        more = cut(full_sets(texts, "doc_id", "text", shingle).groupBy("doc_id").agg(F.max("members").alias("members")))
+        more = cut(_sets_of(docs, ends, id_col, text_col, shingle))
         sets = more if sets is None else sets.unionByName(more)
-        before = links
-        best = pairs.groupBy(F.col("x").alias("doc")).agg(F.max(F.struct("est", "y")).alias("b")).select(F.col("doc").alias("x"), F.col("b.y").alias("y"))
-        best = best.unionByName(pairs.groupBy(F.col("y").alias("doc")).agg(F.max(F.struct("est", "x")).alias("b")).select(F.col("b.x").alias("x"), F.col("doc").alias("y"))).distinct()
-        first = cut(_confirmed(best, sets, percent))
-        links = first if links is None else links.unionByName(first)
+        release(docs.sparkSession)
+        new = cut(_confirmed(pairs, sets, percent))
+        links = new if links is None else links.unionByName(new)
         label = cut(components(links, "x", "y"))
-        named = lambda d, c, n: d.join(label.withColumnsRenamed({"vertex": c, "component": n}), c, "left").withColumn(n, F.coalesce(n, c))
-        open_pairs = named(named(pairs.select("x", "y").join(best, ["x", "y"], "left_anti"), "x", "cx"), "y", "cy").where("cx <> cy").select("x", "y")
-        second = cut(_confirmed(open_pairs, sets, percent))
-        if not second.isEmpty():
-            links = links.unionByName(second)
-            label = cut(components(links, "x", "y"))
-        if before is not None and first.isEmpty() and second.isEmpty():
-            break
-        tried = pairs.select("x", "y") if tried is None else tried.unionByName(pairs.select("x", "y"))
-        current = classes.drop("comp").join(label.select(F.col("vertex").alias("rep"), F.col("component").alias("comp")), "rep", "left").withColumn("comp", F.coalesce("comp", "rep"))
+        release(docs.sparkSession)
     mapped = classes.select(*key, "rep")
     if links is not None:
         mapped = mapped.join(label.select(F.col("vertex").alias("rep"), "component"), "rep", "left").select(*key, F.coalesce("component", "rep").alias("rep"))
