@@ -38,7 +38,7 @@ def _overlaps(clusters: DataFrame, gap: int, engine: str, theta: float) -> DataF
         ranked = words.join(seen, "k").groupBy("interval_id", "cluster_id").agg(F.first("keywords").alias("keywords"), F.sort_array(F.collect_list(F.struct("freq", "k"))).alias("o"))
         size = F.size("o")
         rare = F.slice("o", 1, size - F.ceil(F.lit(theta) * size).cast("int") + F.lit(1))
-        cutoff = ranked.select("interval_id", "cluster_id", "keywords", F.explode(F.least(rare, F.col("o")) if theta <= 0 else rare).alias("x")).select("interval_id", "cluster_id", "keywords", "x.k")
+        cutoff = ranked.select("interval_id", "cluster_id", "keywords", F.explode(rare).alias("x")).select("interval_id", "cluster_id", "keywords", "x.k")
         a = _shifted(cutoff.select(F.col("interval_id").alias("src_itv"), F.col("cluster_id").alias("src"), F.col("keywords").alias("src_kw"), "k"), "src_itv", gap)
         b = cutoff.select(F.col("interval_id").alias("dst_itv"), F.col("cluster_id").alias("dst"), F.col("keywords").alias("dst_kw"), "k")
         long, short = F.greatest(F.size("src_kw"), F.size("dst_kw")), F.least(F.size("src_kw"), F.size("dst_kw"))
