@@ -1,16 +1,22 @@
 """Near-duplicate documents: bottom-k sketches of one hash, inverted lists, exact confirmation.
 
-Plan (n documents, k retained values each; nothing is quadratic in a group's size):
+Plan (n documents, k retained values each):
 
 1. One pass over the texts keeps, per document, the size of its shingle set, a 128-bit digest of
    the set and its k smallest hash values. Documents with equal sets become one class.
-2. The retained values of the classes form inverted lists. Each list compares its members with one
-   hub, chosen by a hash of member *and* value: a pair that overlaps by 3/4 shares about 3k/4 lists,
-   so each document meets about 3k/4 different partners of its group, at a cost of k rows a document.
-3. The bottom-k of the union of both sketches estimates the similarity and discards chance partners.
-4. In the first round each class is confirmed on the full sets with its best estimated partner. In a second
-   round every list that still holds several components gets ``HUBS`` hubs, and all estimated
-   partners in other components are confirmed.
+2. The retained values of the classes form inverted lists. First each list compares its members with one
+   hub, chosen by a hash of member *and* value, at a cost of k rows a class. The bottom-k of the union of
+   both sketches estimates the similarity, and each class is confirmed on the full sets with its best
+   estimated partner. That joins most classes of a group.
+3. Then every pair of classes that share a list and are still in different components is compared.
+   A class is entered only in its rarest lists: two classes that can be similar share ``least`` of
+   their retained values, so they meet in one of the lists left when the ``least - 1`` most frequent
+   ones are struck out. Lists with one component are done. Others are compared inside tasks, a
+   pair of blocks of at most ``BLOCK`` members at a time, on wider sketches (the whole set, if it has at most
+   ``WIDE`` values); only pairs that pass the estimate become rows, and are confirmed on the full sets.
+
+Step 3 leaves no partner out, whatever the size of a list; its comparisons grow with the square of a
+list's members that are unresolved, in blocks spread over tasks, and its rows with the links it finds.
 """
 
 from __future__ import annotations
@@ -31,7 +37,10 @@ from .textblocks import blocks, mix, sequence_hash, words
 SHINGLE = 5
 PERCENT = 75
 RETAINED = 24
-HUBS = 3
+WIDE = 256
+BLOCK = 2048
+#: Standard deviations below the asked similarity at which an estimate rejects.
+DEVIATIONS = 5.0
 _SALT = np.uint64(0xA0761D6478BD642F)
 
 
@@ -102,16 +111,140 @@ def _labelled(classes: DataFrame, label: DataFrame | None) -> DataFrame:
     return classes.join(label.select(F.col("vertex").alias("rep"), F.col("component").alias("comp")), "rep", "left").withColumn("comp", F.coalesce("comp", "rep"))
 
 
-def _partners(classes: DataFrame, hubs: int, percent: int) -> DataFrame:
-    """(x, y, shared): classes that meet a hub of a list in another component, sizes compatible.
+def _hub_pairs(classes: DataFrame, percent: int) -> DataFrame:
+    """(x, y): classes that meet the hub of a list, sizes compatible.
+
+    The hub of a list is a minimum, combined on the map side."""
+    lists = classes.select("rep", "n", F.explode("sketch").alias("value"))
+    hubs = lists.groupBy("value").agg(F.count("*").alias("members"), F.min(F.struct(F.xxhash64("rep", "value").alias("o"), "rep", "n")).alias("h")).where("members > 1")
+    met = lists.join(hubs.select("value", F.col("h.rep").alias("other"), F.col("h.n").alias("other_n")), "value")
+    met = met.where((F.col("rep") != F.col("other")) & (F.lit(100) * F.least("n", "other_n") >= F.lit(percent) * F.greatest("n", "other_n")))
+    return met.select(F.least("rep", "other").alias("x"), F.greatest("rep", "other").alias("y")).distinct()
+
+
+def _wide_of(docs: DataFrame, ends: DataFrame, id_col: str, text_col: str, shingle: int) -> DataFrame:
+    """(rep, wide): the upper 32 bits of the ``WIDE`` smallest shingle hashes of the documents ``ends``."""
+
+    def run(batches):
+        for batch in batches:
+            kept = [((s[:WIDE] >> np.uint64(31)).astype(np.int64) - (1 << 31)).astype(np.int32) for s in _sets(batch.column(1), shingle)]
+            at = np.cumsum([0, *map(len, kept)]).astype(np.int32)
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.ListArray.from_arrays(pa.array(at), pa.array(np.concatenate(kept) if kept else np.zeros(0, np.int32)))], names=["rep", "wide"])
+
+    picked = docs.select(F.col(id_col).cast("long").alias("rep"), F.col(text_col).alias("text")).where("rep is not null")
+    return picked.mapInArrow(run, "rep long, wide array<int>").join(ends, "rep", "left_semi").groupBy("rep").agg(F.max("wide").alias("wide"))
+
+
+def _least_estimate(p: float, k, union):
+    """Least share of ``k`` values drawn without replacement from a union of ``union`` that a similarity ``p`` shows."""
+    left = np.maximum(union - k, 0) / np.maximum(union - 1, 1)
+    return p - DEVIATIONS * np.sqrt(p * (1 - p) / np.maximum(k, 1) * left) - 1e-3
+
+
+_PAD = np.iinfo(np.int64).max
+
+
+def similar_rows(wide: np.ndarray, n: np.ndarray, i: np.ndarray, j: np.ndarray, p: float) -> np.ndarray:
+    """Which pairs of rows of padded sketches can have similarity ``p``, by the sketch of their union."""
+    passed = np.zeros(len(i), bool)
+    last = np.where(n > WIDE, wide[:, -1], _PAD - 1)
+    for at in range(0, len(i), 4096):
+        a, b = i[at : at + 4096], j[at : at + 4096]
+        both = np.sort(np.concatenate((wide[a], wide[b]), 1), 1)
+        seen = both <= np.minimum(last[a], last[b])[:, None]
+        common = ((both[:, 1:] == both[:, :-1]) & seen[:, 1:]).sum(1)
+        size = np.maximum(seen.sum(1) - common, 1)
+        passed[at : at + 4096] = common / size >= _least_estimate(p, size, np.maximum((n[a] + n[b]) / (1 + p), size))
+    return passed
 
-    ``shared`` counts the meetings. The hubs of a list are minima of different hashes, combined on the map side."""
-    lists = classes.select("rep", "n", "comp", F.explode("sketch").alias("value"))
-    least = lambda s: F.min(F.struct(F.xxhash64("rep", "value", F.lit(s)).alias("o"), "rep", "n", "comp")).alias(f"h{s}")
-    found = lists.groupBy("value").agg(*[least(s) for s in range(hubs)], F.min("comp").alias("c1"), F.max("comp").alias("c2")).where("c1 < c2")
-    heads = found.select("value", F.explode(F.array_distinct(F.array(*[F.struct(F.col(f"h{s}.rep").alias("other"), F.col(f"h{s}.n").alias("other_n"), F.col(f"h{s}.comp").alias("other_comp")) for s in range(hubs)]))).alias("h")).select("value", "h.*")
-    met = lists.join(heads, "value").where((F.col("comp") != F.col("other_comp")) & (F.lit(100) * F.least("n", "other_n") >= F.lit(percent) * F.greatest("n", "other_n")))
-    return met.groupBy(F.least("rep", "other").alias("x"), F.greatest("rep", "other").alias("y")).agg(F.count("*").alias("shared"))
+
+def block_pairs(wide: np.ndarray, n: np.ndarray, comp: np.ndarray, left: np.ndarray, right: np.ndarray, p: float) -> tuple[np.ndarray, np.ndarray]:
+    """Pairs (row of ``left``, row of ``right``) in different components that can have similarity ``p``.
+
+    Values that many members have are counted by a matrix product, the others are bounded by their number."""
+    values, place, counts = np.unique(wide, return_inverse=True, return_counts=True)
+    place, real = place.reshape(wide.shape), values != _PAD
+    often = real & (counts >= max(8, len(n) / 16))
+    column = np.cumsum(often) - 1
+    table = np.zeros((len(n), int(often.sum())), np.float32)
+    at, slot = np.nonzero(often[place])
+    table[at, column[place[at, slot]]] = 1
+    rest = (real & ~often & (counts > 1))[place].sum(1)
+    out = []
+    for begin in range(0, len(left), 256):
+        a = left[begin : begin + 256, None]
+        most = table[a[:, 0]] @ table[right].T + np.minimum(rest[a], rest[right])
+        total, whole = n[a] + n[right], np.maximum(n[a], n[right]) <= WIDE
+        need = np.where(whole, (p - 1e-3) / (1 + p) * total, _least_estimate(p, WIDE, np.maximum(total / (1 + p), WIDE)) * WIDE)
+        fits = (most >= need) & (comp[a] != comp[right]) & (np.minimum(n[a], n[right]) >= p * np.maximum(n[a], n[right]) - 1e-9)
+        x, y = np.nonzero(fits)
+        x, y = left[begin + x], right[y]
+        ok = similar_rows(wide, n, x, y, p)
+        out.append((x[ok], y[ok]))
+    return np.concatenate([o[0] for o in out]), np.concatenate([o[1] for o in out])
+
+
+def _compared(percent: int):
+    """Pairs of each group (value, bi, bj) of a partition sorted by it; a group may run over batches."""
+    p = percent / 100
+
+    def pairs(group: pa.Table) -> pa.RecordBatch:
+        n, comp, rep, part = (group.column(c).to_numpy() for c in ("n", "comp", "rep", "part"))
+        lists = group.column("wide").combine_chunks()
+        lists = lists.chunk(0) if isinstance(lists, pa.ChunkedArray) else lists
+        ends = lists.offsets.to_numpy()
+        sizes, flat = np.diff(ends), np.asarray(lists.values)[ends[0] : ends[-1]].astype(np.int64)
+        wide = np.full((len(n), WIDE), _PAD)
+        wide[np.arange(WIDE) < sizes[:, None]] = flat
+        if group.column("bi")[0].as_py() != group.column("bj")[0].as_py():
+            mine = part == group.column("bi")[0].as_py()
+            i, j = block_pairs(wide, n, comp, np.nonzero(mine)[0], np.nonzero(~mine)[0], p)
+        elif len(n) > 32:
+            i, j = block_pairs(wide, n, comp, np.arange(len(n)), np.arange(len(n)), p)
+        else:
+            i, j = np.triu_indices(len(n), 1)
+            fits = (comp[i] != comp[j]) & (100 * np.minimum(n[i], n[j]) >= percent * np.maximum(n[i], n[j]))
+            i, j = i[fits], j[fits]
+            ok = similar_rows(wide, n, i, j, p)
+            i, j = i[ok], j[ok]
+        found = np.unique(np.stack((np.minimum(rep[i], rep[j]), np.maximum(rep[i], rep[j])), 1), axis=0)
+        return pa.RecordBatch.from_arrays([pa.array(found[:, 0], pa.int64()), pa.array(found[:, 1], pa.int64())], names=["x", "y"])
+
+    def run(batches):
+        waiting = None
+        for batch in batches:
+            table = pa.Table.from_batches([batch])
+            waiting = table if waiting is None else pa.concat_tables([waiting, table])
+            keys = np.stack([waiting.column(c).to_numpy() for c in ("value", "bi", "bj")], 1)
+            starts = np.concatenate(([0], np.nonzero((keys[1:] != keys[:-1]).any(1))[0] + 1))
+            for a, b in zip(starts[:-1], starts[1:], strict=True):
+                yield pairs(waiting.slice(a, b - a))
+            waiting = waiting.slice(starts[-1])
+        if waiting is not None and waiting.num_rows:
+            yield pairs(waiting)
+
+    return run
+
+
+def _remaining_pairs(docs: DataFrame, classes: DataFrame, id_col: str, text_col: str, shingle: int, percent: int, retained: int) -> DataFrame:
+    """(x, y): all pairs in different components that share lists enough and pass the estimate on wide sketches."""
+    p = percent / 100
+    least = max(p - DEVIATIONS * math.sqrt(p * (1 - p) / retained), 0.0)
+    lists = classes.select("rep", "n", "comp", F.size("sketch").alias("m"), F.explode("sketch").alias("value"))
+    counts = lists.groupBy("value").agg(F.count("*").alias("members"), F.min("comp").alias("c1"), F.max("comp").alias("c2")).where("members > 1")
+    shared = lists.join(counts.select("value", "members", (F.col("c1") < F.col("c2")).alias("open")), "value")
+    mine = shared.groupBy("rep", "n", "comp", "m").agg(F.array_sort(F.collect_list(F.struct("members", "value", "open"))).alias("lists"))
+    length = F.size("lists") - F.greatest(F.ceil(F.lit(least) * F.col("m")), F.lit(1)) + 1
+    entered = mine.withColumn("lists", F.slice("lists", 1, F.greatest(length, F.lit(0)).cast("int")))
+    entered = entered.select("rep", "n", "comp", F.explode(F.expr("transform(filter(lists, l -> l.open), l -> l.value)")).alias("value"))
+    sizes = entered.groupBy("value").agg(F.count("*").alias("members"), F.min("comp").alias("c1"), F.max("comp").alias("c2")).where("c1 < c2")
+    entered = cut(entered.join(sizes.select("value", F.ceil(F.col("members") / BLOCK).cast("int").alias("parts")), "value"))
+    wide = cut(_wide_of(docs, entered.select("rep").distinct(), id_col, text_col, shingle))
+    copies = entered.withColumn("part", F.pmod(F.xxhash64("rep"), "parts").cast("int")).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)))
+    copies = copies.select("value", F.least("part", "other").alias("bi"), F.greatest("part", "other").alias("bj"), "part", "rep", "n", "comp")
+    rows = copies.join(wide, "rep").select("value", "bi", "bj", "part", "rep", "n", "comp", "wide")
+    dealt = rows.repartition("value", "bi", "bj").sortWithinPartitions("value", "bi", "bj")
+    return dealt.mapInArrow(_compared(percent), "x long, y long").distinct()
 
 
 def _estimated(pairs: DataFrame, classes: DataFrame, retained: int, percent: int) -> DataFrame:
@@ -121,7 +254,7 @@ def _estimated(pairs: DataFrame, classes: DataFrame, retained: int, percent: int
     union = F.slice(F.array_sort(F.array_union("sx", "sy")), 1, retained)
     est = F.size(F.array_intersect(F.array_intersect("sx", "sy"), union)) / F.size(union)
     p = percent / 100
-    least = p - 4 * math.sqrt(p * (1 - p) / retained)
+    least = p - DEVIATIONS * math.sqrt(p * (1 - p) / retained)
     return both.select("x", "y", est.alias("est")).where(F.col("est") >= least)
 
 
@@ -148,12 +281,13 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     known = found.where("doc_id is not null and n_shingles > 0")
     classes = cut(known.groupBy(*key).agg(F.min("doc_id").alias("rep"), F.first("sketch").alias("sketch")).withColumn("n", F.col("n_shingles")))
     links, sets, label = None, None, None
-    for hubs in (1, HUBS):
-        pairs = _partners(_labelled(classes, label), hubs, percent)
-        pairs = cut(_estimated(pairs.select("x", "y"), classes, retained, percent))
-        if hubs == 1:  # first the best estimated partner of either side
-            best = lambda own, other: pairs.groupBy(F.col(own).alias("doc")).agg(F.max(F.struct("est", F.col(other).alias("mate"))).alias("b")).select(F.least("doc", "b.mate").alias("x"), F.greatest("doc", "b.mate").alias("y"))  # noqa: B023, E731
+    for step in ("hubs", "rest"):
+        if step == "hubs":  # the best estimated partner of either side
+            met = cut(_estimated(_hub_pairs(classes, percent), classes, retained, percent))
+            best = lambda own, other: met.groupBy(F.col(own).alias("doc")).agg(F.max(F.struct("est", F.col(other).alias("mate"))).alias("b")).select(F.least("doc", "b.mate").alias("x"), F.greatest("doc", "b.mate").alias("y"))  # noqa: B023, E731
             pairs = cut(best("x", "y").unionByName(best("y", "x")).distinct())
+        else:
+            pairs = cut(_remaining_pairs(docs, _labelled(classes, label), id_col, text_col, shingle, percent, retained))
         if pairs.isEmpty():
             continue
         release(docs.sparkSession)
