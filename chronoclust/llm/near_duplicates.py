@@ -158,7 +158,17 @@ def similar_rows(wide: np.ndarray, n: np.ndarray, i: np.ndarray, j: np.ndarray,
     return passed
 
 
-def block_pairs(wide: np.ndarray, n: np.ndarray, comp: np.ndarray, left: np.ndarray, right: np.ndarray, p: float) -> tuple[np.ndarray, np.ndarray]:
+def first_meeting(keys: np.ndarray, value: int, i: np.ndarray, j: np.ndarray) -> np.ndarray:
+    """Which pairs of rows share no entered list with a value below ``value``: a pair counts in one list only."""
+    first = np.zeros(len(i), bool)
+    for at in range(0, len(i), 4096):
+        a, b = keys[i[at : at + 4096]], keys[j[at : at + 4096]]
+        met = ((a[:, :, None] == b[:, None, :]) & (a < value)[:, :, None]).any((1, 2))
+        first[at : at + 4096] = ~met
+    return first
+
+
+def block_pairs(wide: np.ndarray, n: np.ndarray, comp: np.ndarray, left: np.ndarray, right: np.ndarray, p: float, keys: np.ndarray, value: int) -> tuple[np.ndarray, np.ndarray]:
     """Pairs (row of ``left``, row of ``right``) in different components that can have similarity ``p``.
 
     Values that many members have are counted by a matrix product, the others are bounded by their number."""
@@ -179,32 +189,39 @@ def block_pairs(wide: np.ndarray, n: np.ndarray, comp: np.ndarray, left: np.ndar
         fits = (most >= need) & (comp[a] != comp[right]) & (np.minimum(n[a], n[right]) >= p * np.maximum(n[a], n[right]) - 1e-9)
         x, y = np.nonzero(fits)
         x, y = left[begin + x], right[y]
+        here = first_meeting(keys, value, x, y)
+        x, y = x[here], y[here]
         ok = similar_rows(wide, n, x, y, p)
         out.append((x[ok], y[ok]))
     return np.concatenate([o[0] for o in out]), np.concatenate([o[1] for o in out])
 
 
-def _compared(percent: int):
+def _compared(percent: int, retained: int):
     """Pairs of each group (value, bi, bj) of a partition sorted by it; a group may run over batches."""
     p = percent / 100
 
-    def pairs(group: pa.Table) -> pa.RecordBatch:
-        n, comp, rep, part = (group.column(c).to_numpy() for c in ("n", "comp", "rep", "part"))
-        lists = group.column("wide").combine_chunks()
+    def padded(column: pa.ChunkedArray, width: int) -> np.ndarray:
+        lists = column.combine_chunks()
         lists = lists.chunk(0) if isinstance(lists, pa.ChunkedArray) else lists
         ends = lists.offsets.to_numpy()
-        sizes, flat = np.diff(ends), np.asarray(lists.values)[ends[0] : ends[-1]].astype(np.int64)
-        wide = np.full((len(n), WIDE), _PAD)
-        wide[np.arange(WIDE) < sizes[:, None]] = flat
+        out = np.full((len(lists), width), _PAD)
+        out[np.arange(width) < np.diff(ends)[:, None]] = np.asarray(lists.values)[ends[0] : ends[-1]].astype(np.int64)
+        return out
+
+    def pairs(group: pa.Table) -> pa.RecordBatch:
+        n, comp, rep, part = (group.column(c).to_numpy() for c in ("n", "comp", "rep", "part"))
+        wide, keys, value = padded(group.column("wide"), WIDE), padded(group.column("keys"), retained), group.column("value")[0].as_py()
         if group.column("bi")[0].as_py() != group.column("bj")[0].as_py():
             mine = part == group.column("bi")[0].as_py()
-            i, j = block_pairs(wide, n, comp, np.nonzero(mine)[0], np.nonzero(~mine)[0], p)
+            i, j = block_pairs(wide, n, comp, np.nonzero(mine)[0], np.nonzero(~mine)[0], p, keys, value)
         elif len(n) > 32:
-            i, j = block_pairs(wide, n, comp, np.arange(len(n)), np.arange(len(n)), p)
+            i, j = block_pairs(wide, n, comp, np.arange(len(n)), np.arange(len(n)), p, keys, value)
         else:
             i, j = np.triu_indices(len(n), 1)
             fits = (comp[i] != comp[j]) & (100 * np.minimum(n[i], n[j]) >= percent * np.maximum(n[i], n[j]))
             i, j = i[fits], j[fits]
+            here = first_meeting(keys, value, i, j)
+            i, j = i[here], j[here]
             ok = similar_rows(wide, n, i, j, p)
             i, j = i[ok], j[ok]
         found = np.unique(np.stack((np.minimum(rep[i], rep[j]), np.maximum(rep[i], rep[j])), 1), axis=0)
@@ -235,16 +252,17 @@ def _remaining_pairs(docs: DataFrame, classes: DataFrame, id_col: str, text_col:
     shared = lists.join(counts.select("value", "members", (F.col("c1") < F.col("c2")).alias("open")), "value")
     mine = shared.groupBy("rep", "n", "comp", "m").agg(F.array_sort(F.collect_list(F.struct("members", "value", "open"))).alias("lists"))
     length = F.size("lists") - F.greatest(F.ceil(F.lit(least) * F.col("m")), F.lit(1)) + 1
-    entered = mine.withColumn("lists", F.slice("lists", 1, F.greatest(length, F.lit(0)).cast("int")))
-    entered = entered.select("rep", "n", "comp", F.explode(F.expr("transform(filter(lists, l -> l.open), l -> l.value)")).alias("value"))
+    rarest = mine.withColumn("lists", F.slice("lists", 1, F.greatest(length, F.lit(0)).cast("int")))
+    opened = cut(rarest.select("rep", "n", "comp", F.expr("transform(filter(lists, l -> l.open), l -> l.value)").alias("keys")).where(F.size("keys") > 0))
+    entered = opened.select("rep", "n", "comp", F.explode("keys").alias("value"))
     sizes = entered.groupBy("value").agg(F.count("*").alias("members"), F.min("comp").alias("c1"), F.max("comp").alias("c2")).where("c1 < c2")
     entered = cut(entered.join(sizes.select("value", F.ceil(F.col("members") / BLOCK).cast("int").alias("parts")), "value"))
     wide = cut(_wide_of(docs, entered.select("rep").distinct(), id_col, text_col, shingle))
     copies = entered.withColumn("part", F.pmod(F.xxhash64("rep"), "parts").cast("int")).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)))
     copies = copies.select("value", F.least("part", "other").alias("bi"), F.greatest("part", "other").alias("bj"), "part", "rep", "n", "comp")
-    rows = copies.join(wide, "rep").select("value", "bi", "bj", "part", "rep", "n", "comp", "wide")
+    rows = copies.join(wide.join(opened.select("rep", "keys"), "rep"), "rep").select("value", "bi", "bj", "part", "rep", "n", "comp", "wide", "keys")
     dealt = rows.repartition("value", "bi", "bj").sortWithinPartitions("value", "bi", "bj")
-    return dealt.mapInArrow(_compared(percent), "x long, y long").distinct()
+    return dealt.mapInArrow(_compared(percent, retained), "x long, y long")
 
 
 def _estimated(pairs: DataFrame, classes: DataFrame, retained: int, percent: int) -> DataFrame:

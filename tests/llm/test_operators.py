@@ -103,6 +103,35 @@ def test_near_duplicates_against_brute_force(spark, texts):
     assert sorted((r.doc_id or -1, r.kept) for r in near_duplicates.near_duplicates(odd).collect()) == [(-1, True), (1, True), (1, True)]
 
 
+def loose_group(seed, size, share, n=60):
+    """Copies of one text with up to ``share`` of its words replaced, so that few pairs are linked."""
+    rng = random.Random(seed)
+    base = words(rng, n).split()
+    return [" ".join(words(rng, 1) if rng.random() < share * (i % 7) / 6 else w for w in base) for i in range(size)]
+
+
+@pytest.mark.parametrize("block", [8, 2048])
+def test_near_duplicates_in_a_loose_group(spark, monkeypatch, block):
+    monkeypatch.setattr(near_duplicates, "BLOCK", block)
+    docs = loose_group(4, 70, 0.09) + loose_group(5, 8, 0.03, n=700)
+    got = {r.doc_id: (r.n_shingles, r.component_id) for r in near_duplicates.near_duplicates(table(spark, docs)).collect()}
+    want = brute_near(docs)
+    assert len({c for _, c in want}) > 10 and [got[i] for i in range(len(docs))] == want
+
+
+def test_block_pairs_against_sets():
+    rng = np.random.default_rng(2)
+    base = rng.integers(0, 1 << 31, 200)
+    sets = [np.unique(np.where(rng.random(200) < 0.2 * rng.random(), rng.integers(0, 1 << 31, 200), base)) for _ in range(60)]
+    wide = np.full((60, near_duplicates.WIDE), np.iinfo(np.int64).max)
+    for row, s in zip(wide, sets, strict=True):
+        row[: len(s)] = s
+    n, every = np.array([len(s) for s in sets]), np.arange(60)
+    i, j = near_duplicates.block_pairs(wide, n, every, every, every, 0.75, np.zeros((60, 1), np.int64), 0)
+    linked = {(a, b) for a in range(60) for b in range(60) if a != b and len(np.intersect1d(sets[a], sets[b])) >= 0.75 * len(np.union1d(sets[a], sets[b]))}
+    assert linked <= set(zip(i.tolist(), j.tolist(), strict=True)) and len(i) < 60 * 59
+
+
 def test_quality_rules(spark, texts):
     junk = ["### $$$ %%% " * 40 + words(random.Random(i), 80) for i in range(5)]
     clean = [words(random.Random(100 + i), 80) for i in range(60)]
