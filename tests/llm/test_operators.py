@@ -210,6 +210,16 @@ def test_fuzzy_passages(spark):
     assert exact.end - exact.start >= 80 and exact.identity > 0.95
 
 
+def test_two_passages_in_the_same_two_documents(spark):
+    rng = random.Random(21)
+    for between in (50, 120):
+        one, two = words(rng, 60), words(rng, 60)
+        docs = [f"{words(rng, 20)} {one} {words(rng, between)} {two} {words(rng, 20)}", f"{words(rng, 30)} {one} {words(rng, between)} {two} {words(rng, 10)}"]
+        got = sorted((r.start, r.end, r.home_id) for r in fuzzy_passages.repeated_passages(table(spark, docs)).collect() if r.doc_id == 1)
+        assert len(got) == 2 and all(h == 0 for _, _, h in got)
+        assert got[0][0] <= 30 and got[0][1] >= 90 and got[1][0] <= 90 + between and got[1][1] >= 150 + between
+
+
 def test_chains_are_collinear():
     x, y = np.array([1, 2, 3, 9, 10]), np.array([11, 12, 13, 2, 14])
     assert fuzzy_passages.chains(x, y, 5.0, 0.1)[0] == [0, 1, 2, 4]
