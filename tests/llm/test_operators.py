@@ -220,6 +220,15 @@ def test_two_passages_in_the_same_two_documents(spark):
         assert got[0][0] <= 30 and got[0][1] >= 90 and got[1][0] <= 90 + between and got[1][1] >= 150 + between
 
 
+def test_passage_whose_seeds_have_several_homes(spark):
+    rng = random.Random(22)
+    passage = words(rng, 60).split()
+    front, back = " ".join(passage[:30]), " ".join(passage[30:])
+    docs = [f"{words(rng, 40)} {front} {words(rng, 40)}", f"{words(rng, 40)} {back} {words(rng, 40)}", f"{words(rng, 20)} {' '.join(passage)} {words(rng, 20)}", f"{words(rng, 30)} {' '.join(passage)} {words(rng, 10)}"]
+    got = [r for r in fuzzy_passages.repeated_passages(table(spark, docs)).collect() if r.doc_id == 3]
+    assert [r.home_id for r in got] == [2] and got[0].start <= 30 and got[0].end >= 90
+
+
 def test_chains_are_collinear():
     x, y = np.array([1, 2, 3, 9, 10]), np.array([11, 12, 13, 2, 14])
     assert fuzzy_passages.chains(x, y, 5.0, 0.1)[0] == [0, 1, 2, 4]
