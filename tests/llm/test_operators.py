@@ -229,6 +229,20 @@ def test_passage_whose_seeds_have_several_homes(spark):
     assert [r.home_id for r in got] == [2] and got[0].start <= 30 and got[0].end >= 90
 
 
+def test_fuzzy_passages_at_the_least_identity(spark):
+    rng = random.Random(23)
+    docs, changed = [], []
+    for n, share in [(45, 0.2), (50, 0.15), (50, 0.2), (60, 0.2), (80, 0.15)] * 12:
+        passage = words(rng, n).split()
+        swapped = set(rng.sample(range(n), int(share * n)))
+        docs.append(f"{words(rng, 50)} {' '.join(passage)} {words(rng, 50)}")
+        changed.append(f"{words(rng, 50)} {' '.join(f'swap{rng.random()}' if i in swapped else w for i, w in enumerate(passage))} {words(rng, 50)}")
+    even = [w if i % 5 != 2 else "swap" for i, w in enumerate(docs[0].split()[50:95])]  # no five equal words in a row
+    found = {(r.doc_id, r.home_id) for r in fuzzy_passages.repeated_passages(table(spark, [*docs, *changed, words(rng, 50) + " " + " ".join(even)])).collect()}
+    n = len(docs)
+    assert {(n + i, i) for i in range(n)} <= found and any(d == 2 * n for d, _ in found)
+
+
 def test_chains_are_collinear():
     x, y = np.array([1, 2, 3, 9, 10]), np.array([11, 12, 13, 2, 14])
     assert fuzzy_passages.chains(x, y, 5.0, 0.1)[0] == [0, 1, 2, 4]
