@@ -29,6 +29,8 @@ _HEX = re.compile(r"[0-9a-f]{24,}")
 _RUN = re.compile(r"(?<![A-Za-z0-9+/_.=-])[A-Za-z0-9+/_.=-]{16,}")
 _DIGITS = b"0123456789"
 LITERAL = 4
+#: A credential can begin after, or end before, any of these.
+SEPARATORS = "=.-_+/"
 
 
 def base_spans(text: str) -> list[tuple[int, int, str]]:
@@ -42,6 +44,7 @@ def base_spans(text: str) -> list[tuple[int, int, str]]:
     return [(a, b, KINDS[k]) for a, b, k in sorted(found, key=lambda x: (x[0], x[2]))]
 
 
+_LITERALS = frozenset(string.ascii_letters + string.digits + "+/")
 _SIZES = {"d": 10, "h": 6, "l": 20, "H": 6, "U": 20}
 
 
@@ -68,16 +71,33 @@ def symbols(word: str) -> list[str]:
 
 @dataclass
 class Automaton:
-    """arcs[state][symbol] = (next state, log probability); ends[state] = log probability to stop."""
+    """arcs[state][symbol] = (next state, log probability); ends[state] = log probability to stop;
+    unseen[state] = the arc of a literal that no example has there, or None."""
 
     arcs: list[dict[str, tuple[int, float]]]
     ends: list[float]
+    unseen: list[tuple[int, float] | None]
+
+    def stops(self, word: str, at: list[int]) -> dict[int, float]:
+        """Log likelihood of each prefix of the lengths ``at`` (ascending) that can be made."""
+        state, total, out, wanted = 0, 0.0, {}, set(at)
+        for i, s in enumerate(symbols(word[: at[-1]])):
+            arc = self.arcs[state].get(s) or (self.unseen[state] if s[0] == "=" and s[1:] in _LITERALS else None)
+            if arc is None:
+                return out
+            state = arc[0]
+            total += arc[1] - math.log(_SIZES.get(s, 1))
+            if i + 1 in wanted and self.ends[state] > -math.inf:
+                out[i + 1] = total + self.ends[state]
+        return out
 
     def likelihood(self, word: str, floor: float = -math.inf) -> float:
         """Log likelihood of the characters; ``floor`` replaces the probability of an unknown arc."""
         state, total = 0, 0.0
         for s in symbols(word):
             arc = self.arcs[state].get(s)
+            if arc is None and floor == -math.inf and s[0] == "=" and s[1:] in _LITERALS:
+                arc = self.unseen[state]
             if arc is None:
                 if floor == -math.inf:
                     return floor
@@ -161,12 +181,17 @@ def infer(examples: Iterable[str], alpha: float = 0.05) -> Automaton:
             red.append(blue)
         fringe = [(r, t) for r in red for t in sorted(children[r]) if children[r][t] not in red]
     number = {r: i for i, r in enumerate(red)}
-    arcs, ends = [], []
+    arcs, ends, unseen = [], [], []
     for r in red:
         total = sum(counts[r].values()) + stops[r]
         arcs.append({s: (number[c], math.log(counts[r][s] / total)) for s, c in children[r].items()})
         ends.append(math.log(stops[r] / total) if stops[r] else -math.inf)
-    return Automaton(arcs, ends)
+        # Literals seen once tell how many were never drawn; a fixed prefix has none.
+        told = {s: n for s, n in counts[r].items() if s[0] == "=" and len(s) > 1}
+        once, rest = sum(n == 1 for n in told.values()), len(_LITERALS - {s[1:] for s in told})
+        to = max(told, key=lambda s: (told[s], s), default=None)
+        unseen.append((number[children[r][to]], math.log(once / total / rest)) if once and rest else None)
+    return Automaton(arcs, ends, unseen)
 
 
 def labelled_formats(per_format: int = 150, seed: int = 7) -> dict[str, list[str]]:
@@ -211,9 +236,24 @@ def format_of(word: str, models: dict[str, Automaton], least: float = 0.5) -> tu
     return (best[1], ratio) if ratio >= least else None
 
 
+def credential_end(text: str, ends: list[int], models: dict[str, Automaton], least: float = 0.5) -> int | None:
+    """The last of ``ends`` (ascending) up to which ``text`` looks like a credential."""
+    best: dict[int, float] = {}
+    for kind, m in models.items():
+        if kind != "none":
+            for end, value in m.stops(text, ends).items():
+                best[end] = max(value, best.get(end, -math.inf))
+    for end in sorted(best, reverse=True):
+        word = text[:end]
+        if any(c.isdigit() for c in word) and any(c.isalpha() for c in word) and (best[end] - models["none"].likelihood(word, floor=math.log(1e-3))) / end >= least:
+            return end
+    return None
+
+
 def all_spans(text: str, models: dict[str, Automaton]) -> list[tuple[int, int, str]]:
-    """Base spans, and a span "learned" for each other run of 16 characters or more that looks like a
-    credential and overlaps no base span."""
+    """Base spans, and a span "learned" for each other stretch of 16 characters or more that looks like a
+    credential and overlaps no base span. A stretch begins with a run or after a separator in it, and
+    ends with the run or before a separator; the first beginning counts, and its last end."""
     base = base_spans(text)
     if not any(c in text for c in "0123456789"):
         return base
@@ -222,8 +262,16 @@ def all_spans(text: str, models: dict[str, Automaton]) -> list[tuple[int, int, s
         a, b = m.span()
         while b > a and text[b - 1] in ".=-/":  # punctuation of the sentence around it
             b -= 1
-        if b - a >= 16 and not any(x < b and a < y for x, y, _ in base) and format_of(text[a:b], models):
-            more.append((a, b, "learned"))
+        near = [(x, y) for x, y, _ in base if x < b and a < y]
+        inner = [i for i in range(a, b) if text[i] in SEPARATORS]
+        done = a
+        for begin in (a, *(i + 1 for i in inner)):
+            if begin < done or b - begin < 16 or text[begin] in SEPARATORS[:-1] and begin > a:
+                continue
+            ends = [e - begin for e in (*inner, b) if e - begin >= 16 and not any(x < e and begin < y for x, y in near)]
+            if ends and (end := credential_end(text[begin:b], ends, models)):
+                done = begin + end
+                more.append((begin, done, "learned"))
     order = {k: i for i, k in enumerate((*KINDS, "learned"))}
     return sorted(base + more, key=lambda x: (x[0], order[x[2]]))
 

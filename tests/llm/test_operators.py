@@ -263,6 +263,18 @@ def test_secret_scans(spark):
     assert secret not in clean[len(ODD)] and clean[0] is None and clean[5] == ODD[5]
 
 
+def test_secrets_inside_a_run():
+    models = secret_scans.learn(secret_scans.labelled_formats())
+    fresh = secret_scans.labelled_formats(40, seed=31)
+    for kind, before, after in (("forge", "GITHUB=", ""), ("payment", "auth=", ""), ("maps", "x?key=", "&y=1"), ("forge", "host.example.org/a/", "/blob"), ("chat", "hook=", "")):
+        for w in fresh[kind]:
+            if secret_scans.format_of(w, models):
+                text = f"see {before}{w}{after} now"
+                spans = secret_scans.all_spans(text, models)
+                assert any(a <= text.index(w) + 1 and b >= text.index(w) + len(w) - 1 and k == "learned" for a, b, k in spans), (text, spans)
+    assert sum(secret_scans.format_of(w, models) is not None for w in secret_scans.labelled_formats(400, seed=32)["cloud_key"]) >= 396
+
+
 def test_pipeline_on_a_small_corpus(spark, tmp_path):
     corpus_pipeline = pytest.importorskip("corpus_pipeline")
     rng = random.Random(12)
