@@ -13,9 +13,12 @@ COLUMNS = ("doc_id", "text", "lang", "source", "n_chars")
 
 
 def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents that the rules of their language and source keep."""
-    kept = quality_rules.quality_verdicts(docs).where("kept").select("doc_id").distinct()
-    return docs.join(kept, "doc_id", "left_semi").select(*COLUMNS)
+    """Rows that the rules of their language and source keep, each by its own verdict: ids may be null or
+    repeated. Rows equal in all that the rules read are judged alike, so a hash of that names the verdict."""
+    read = ("text", "lang", "source")
+    keyed = docs.withColumn("verdict", F.xxhash64(*read, *[F.isnull(c) for c in read]))
+    kept = quality_rules.quality_verdicts(keyed, id_col="verdict").where("kept").select(F.col("doc_id").alias("verdict")).distinct()
+    return keyed.join(kept, "verdict", "left_semi").select(*COLUMNS)
 
 
 def near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

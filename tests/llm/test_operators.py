@@ -275,6 +275,16 @@ def test_secrets_inside_a_run():
     assert sum(secret_scans.format_of(w, models) is not None for w in secret_scans.labelled_formats(400, seed=32)["cloud_key"]) >= 396
 
 
+def test_pipeline_quality_judges_rows(spark):
+    corpus_pipeline = pytest.importorskip("corpus_pipeline")
+    rng = random.Random(13)
+    clean = [words(rng, 90) for _ in range(3)]
+    rows = [(None, clean[0]), (1, clean[1]), (1, "too short"), (2, clean[2]), (None, "short")]
+    docs = spark.createDataFrame([(i, t, "en", None, len(t)) for i, t in rows], "doc_id long, text string, lang string, source string, n_chars long")
+    got = corpus_pipeline.quality(spark, docs, "").collect()
+    assert sorted(((r.doc_id or -1), r.text) for r in got) == sorted([(-1, clean[0]), (1, clean[1]), (2, clean[2])])
+
+
 def test_pipeline_on_a_small_corpus(spark, tmp_path):
     corpus_pipeline = pytest.importorskip("corpus_pipeline")
     rng = random.Random(12)
