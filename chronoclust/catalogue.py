@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import tempfile
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
@@ -12,7 +11,7 @@ from . import oracles as sql
 from . import pipeline
 from .functions import text
 from .operators import affinity, association, bicomponents, cooccur, paths, refine
-from .plans.durable import cut
+from .plans.durable import cut, shared_folder
 from .sources import posts as src
 from .streaming import online
 
@@ -54,8 +53,7 @@ def _line(spark, d, n=40, m=7, g=1, deg=2):
 
 
 def _folder(spark):
-    base = spark.sparkContext.getCheckpointDir() or spark.conf.get("spark.checkpoint.dir", None) or tempfile.gettempdir()
-    return f"{base}/heaps-{uuid.uuid4().hex}"
+    return f"{shared_folder(spark)}/heaps-{uuid.uuid4().hex}"
 
 
 PAIR = ("interval_id", "u", "v", "co")

@@ -4,27 +4,59 @@ from __future__ import annotations
 
 import gc
 import tempfile
+import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 
 
-def cut(df: DataFrame) -> DataFrame:
-    """Materialise ``df`` in the cluster's checkpoint folder and return a flat plan over it.
+def shared_folder(spark: SparkSession) -> str:
+    """The folder that ``spark.checkpoint.dir`` names. Where the session names none, a temporary folder is set if
+    everything runs in one process (tests); on a cluster that is an error, because executors would not see it."""
+    context = spark.sparkContext
+    named = context.getCheckpointDir() or spark.conf.get("spark.checkpoint.dir", None)
+    if named:
+        return named
+    if not context.master.startswith("local"):
+        raise RuntimeError("name a folder that all executors share in spark.checkpoint.dir")
+    context.setCheckpointDir(tempfile.mkdtemp(prefix="ck-"))
+    return context.getCheckpointDir()
+
 
-    The folder is the one named by ``spark.checkpoint.dir``. Only where the session names none
-    (tests on one machine) a temporary folder is set.
-    """
+def cut(df: DataFrame) -> DataFrame:
+    """Materialise ``df`` in the shared folder and return a flat plan over it: for tables of rounds, which are small or
+    read once. Its files stay as long as the folder (Spark deletes them earlier where
+    ``spark.cleaner.referenceTracking.cleanCheckpoints`` is set)."""
     spark = df.sparkSession
-    context = spark.sparkContext
-    if context.getCheckpointDir() is None:
-        context.setCheckpointDir(spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="ck-"))
+    if spark.sparkContext.getCheckpointDir() is None:
+        spark.sparkContext.setCheckpointDir(shared_folder(spark))
     return df.checkpoint(eager=True)
 
 
+class Tables:
+    """Compressed tables of one job in the shared folder, each deleted by name when nothing reads it any more."""
+
+    def __init__(self, spark: SparkSession):
+        self.spark, self.folder = spark, f"{shared_folder(spark)}/tables-{uuid.uuid4().hex}"
+
+    def put(self, name: str, df: DataFrame) -> DataFrame:
+        """Write ``df`` and return a frame that reads it."""
+        path = f"{self.folder}/{name}"
+        df.write.option("compression", "zstd").parquet(path)
+        return self.spark.read.schema(df.schema).parquet(path)
+
+    def drop(self, *names: str) -> None:
+        """Delete tables, and let Spark delete the shuffle files of plans that nothing refers to any more."""
+        for name in names:
+            path = self.spark.sparkContext._jvm.org.apache.hadoop.fs.Path(f"{self.folder}/{name}")
+            path.getFileSystem(self.spark.sparkContext._jsc.hadoopConfiguration()).delete(path, True)
+        release(self.spark)
+
+
 def release(spark: SparkSession) -> None:
-    """Let Spark delete shuffle and checkpoint files of plans that nothing refers to any more.
+    """Let Spark delete the shuffle files of plans that nothing refers to any more.
 
     Spark deletes them when the driver's garbage is collected, which an idle driver does rarely; a job of
-    several rounds asks for it between rounds, so that the disk holds one round's files only."""
+    several rounds asks for it between rounds, so that the disk holds one round's shuffles only. Files
+    of :func:`cut` and :class:`Tables` are not touched."""
     gc.collect()
     spark.sparkContext._jvm.System.gc()

@@ -10,6 +10,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.utils import AnalysisException
 
 from ..operators.paths import PATH, answer, by_stability, level_step, ranked
+from ..plans.durable import shared_folder
 
 HEAPS = "itv int, node long, length int, rank int, w long, back array<struct<itv:int,node:long>>"
 
@@ -100,14 +101,13 @@ def sessions(events: DataFrame, gap: str = "6 hours", lateness: str = "1 day") -
 
 def run_available(spark: SparkSession, sf_dir: str, build, name: str, mode: str = "complete") -> DataFrame:
     """Run a streaming aggregate over the events table as a file stream until all files are read."""
-    import tempfile
     import uuid
 
     path = f"{sf_dir}/events.parquet"
     schema = spark.read.parquet(path).schema
     source = f"{path}*"  # a glob: a file source reads folders
     query = f"{name}_{uuid.uuid4().hex[:8]}"
-    base = spark.conf.get("spark.checkpoint.dir", None) or tempfile.gettempdir()
+    base = shared_folder(spark)
     rows = spark.readStream.schema(schema).parquet(source)
     stream = build(rows.withColumn("ts", F.col("ts").cast("timestamp"))).writeStream.format("memory").queryName(query).outputMode(mode).option("checkpointLocation", f"{base}/{query}").trigger(availableNow=True).start()
     stream.awaitTermination()
