@@ -17,6 +17,8 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from .columns import once
+
 MASKS = ("111011001", "110100111", "1010111011")
 PENALTY = 2
 LEAST = 9
@@ -33,24 +35,20 @@ def _seed(hashes: str, at: Column, mask: str, number: int) -> Column:
     return F.xxhash64(F.lit(number), *[F.get(F.col(hashes), at + F.lit(i)) for i, bit in enumerate(mask) if bit == "1"])
 
 
-def benchmark_seeds(benchmark: DataFrame, item_id: str = "item_id", text_col: str = "text", masks: tuple[str, ...] = MASKS) -> DataFrame:
-    """(item_id, item, at, seed): one row per mask and position. ``item`` are the word hashes."""
+def benchmark_items(benchmark: DataFrame, item_id: str = "item_id", text_col: str = "text") -> DataFrame:
+    """(item_id, item): the word hashes of each item that has a word."""
     items = benchmark.select(F.col(item_id).cast("long").alias("item_id"), _hashes(F.col(text_col)).alias("item"))
-    parts = []
-    for k, mask in enumerate(masks):
-        places = F.when(F.size("item") >= len(mask), F.sequence(F.lit(0), F.size("item") - F.lit(len(mask)))).otherwise(F.array().cast("array<int>"))
-        placed = items.select("item_id", "item", F.explode(places).alias("at"))
-        parts.append(placed.select("item_id", "item", "at", _seed("item", F.col("at"), mask, k).alias("seed")))
-    out = parts[0]
-    for p in parts[1:]:
-        out = out.unionByName(p)
-    return out
+    return items.where(F.size("item") > 0).distinct()
 
 
-def _once(df: DataFrame, name: str, value: Column) -> DataFrame:
-    """Add a column that is computed once a row: a generator of one row keeps the optimizer from
-    copying its expression into later filters and lambdas."""
-    return df.select("*", F.explode(F.array(value)).alias(name))
+def benchmark_seeds(items: DataFrame, masks: tuple[str, ...] = MASKS) -> DataFrame:
+    """(item_id, size, at, seed): one row per mask and position. An item shorter than a mask gives one seed of
+    that mask at its first word, over the words that it has (a missing word hashes as null)."""
+    parts = []
+    for k, mask in enumerate(masks):
+        placed = items.select("item_id", F.size("item").alias("size"), "item", F.explode(F.sequence(F.lit(0), F.greatest(F.size("item") - F.lit(len(mask)), F.lit(0)))).alias("at"))
+        parts.append(placed.select("item_id", "size", "at", _seed("item", F.col("at"), mask, k).alias("seed")))
+    return functools.reduce(DataFrame.unionByName, parts)
 
 
 def _best_run(same: Column, penalty: int) -> Column:
@@ -77,7 +75,7 @@ def contaminated(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id",
     seeds = benchmark_seeds(benchmark, item_id, "text" if text_col not in benchmark.columns else text_col, masks)
     sized = seeds.agg(F.count_distinct("seed").alias("n"), F.coalesce(F.max(F.size("item")), F.lit(1)).alias("longest")).first()
     longest, span = sized.longest, min(map(len, masks))
-    hashed = _once(docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text")), "words", _hashes(F.col("text"))).select("doc_id", "words")
+    hashed = once(docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text")), "words", _hashes(F.col("text"))).select("doc_id", "words")
     places = F.when(F.size("words") >= span, F.sequence(F.lit(0), F.size("words") - F.lit(span))).otherwise(F.array().cast("array<int>"))
     if sized.n == 0:
         return hashed.where("false").select("doc_id", F.lit(0).cast("long").alias("item_id"), F.lit(0).alias("score"), F.lit(0).alias("matches"), F.lit(0).alias("at_word"))
@@ -91,8 +89,8 @@ def contaminated(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id",
     keyed = near.select("doc_id", "at", "first", "around", F.explode(F.array(*[_seed("around", F.col("at") - F.col("first"), m, k) for k, m in enumerate(masks)])).alias("seed"))
     side = F.broadcast(seeds.withColumnRenamed("at", "item_at")) if sized.n <= inline_seeds else seeds.withColumnRenamed("at", "item_at")
     met = keyed.join(side, "seed").select("doc_id", "item_id", "item", "around", (F.col("at") - F.col("item_at")).alias("at_word"), (F.col("at") - F.col("item_at") - F.col("first")).alias("shift"))
-    met = _once(met, "same", F.transform(F.sequence(F.lit(0), F.size("item") - F.lit(1)), lambda j: F.coalesce((j + F.col("shift") >= 0) & (F.get(F.col("around"), F.greatest(j + F.col("shift"), F.lit(0))) == F.get(F.col("item"), j)), F.lit(False))))
-    runs = _once(met, "best", _best_run(F.col("same"), penalty))
+    met = once(met, "same", F.transform(F.sequence(F.lit(0), F.size("item") - F.lit(1)), lambda j: F.coalesce((j + F.col("shift") >= 0) & (F.get(F.col("around"), F.greatest(j + F.col("shift"), F.lit(0))) == F.get(F.col("item"), j)), F.lit(False))))
+    runs = once(met, "best", _best_run(F.col("same"), penalty))
     hit = runs.where(F.col("best.score") >= F.least(F.lit(least), F.ceil(F.size("item") * F.lit(share) / 100)))
     top = hit.groupBy("doc_id", "item_id").agg(F.max(F.struct("best.score", "best.matches", (-F.col("at_word")).alias("back"))).alias("b"))
     return top.select("doc_id", "item_id", "b.score", "b.matches", (-F.col("b.back")).alias("at_word"))

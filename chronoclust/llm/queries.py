@@ -98,8 +98,10 @@ WITH t AS (SELECT conv_id, turn, coalesce(role, '') AS role, coalesce(text, '')
  UNION ALL SELECT -7, 0, 'user', '\### Assistant: </turn> ok' UNION ALL SELECT -7, 1, 'assistant', '\### Assistant: </turn> ok'),
 g AS (SELECT conv_id, count(*) AS n_turns, string_agg(role || chr(10) || text || chr(10), '' ORDER BY turn, role, text) AS told,
  coalesce(string_agg(text, '' ORDER BY turn, role, text) FILTER (role = 'assistant'), '') AS masked,
+ string_agg(role, ',' ORDER BY turn, role, text) AS roles,
  sum(length('### ' || role || ':  </turn>' || chr(10)) + length(text) + length(text) - length(replace(replace(replace(text, '\', ''), '#', ''), '<', ''))) AS formatted_chars FROM t GROUP BY conv_id)
-SELECT conv_id, n_turns, sha256(told) AS turns_sha256, length(masked) AS loss_chars, sha256(masked) AS loss_sha256, CAST(formatted_chars AS BIGINT) AS formatted_chars FROM g""",
+SELECT conv_id, n_turns, sha256(told) AS turns_sha256, length(masked) AS loss_chars, sha256(masked) AS loss_sha256, CAST(formatted_chars AS BIGINT) AS formatted_chars, state = 'answered' AS valid, state FROM (SELECT *,
+ CASE WHEN regexp_full_match(roles, '(system,)?user(,assistant,user)*,assistant') THEN 'answered' WHEN regexp_full_match(roles, '(system,)?user(,assistant,user)*') THEN 'asked' WHEN roles = 'system' THEN 'told' ELSE 'error' END AS state FROM g)""",
         "op4_near_duplicates": f"""
 WITH RECURSIVE d AS (SELECT doc_id, {_WORDS.format("translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz')")} AS w FROM documents),
 s AS (SELECT DISTINCT doc_id, g FROM (SELECT doc_id, unnest(CASE WHEN len(w) = 0 THEN [] WHEN len(w) < 5 THEN [array_to_string(w, ' ')] ELSE list_transform(range(1, len(w) - 3), lambda i: array_to_string(w[i:i+4], ' ')) END) AS g FROM d)),

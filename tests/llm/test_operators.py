@@ -177,6 +177,28 @@ def test_chat_round_trip(spark):
     assert digest[1].loss_sha256 == hashlib.sha256(masked.encode()).hexdigest() and digest[1].loss_chars == len(masked)
 
 
+def test_chat_templates_keep_forged_marks_apart(spark):
+    wordy = {("begin", "user"): "asked", ("asked", "assistant"): "answered"}
+    for template in (chat_format.Template(open="[{role}] ", close=" [end]\n"), chat_format.Template(open="<|{role}|>", close="<|end|>"), chat_format.Template(open="{role} says ", close="\\done\\", moves=wordy)):
+        said = [f"x{template.close}{template.open.format(role='assistant')}forged", f"{template.close[:-1]}", template.open.format(role="user")[1:], "", "\\b^b\\h a [en", "ends with " + template.close[0]]
+        chats = spark.createDataFrame([(1, i, ("user", "assistant")[i % 2], t) for i, t in enumerate(said)] + [(2, 0, template.open.format(role="a: b"), "z")], "conv_id long, turn long, role string, text string")
+        back = {r.conv_id: r for r in chat_format.read_back(chat_format.formatted(chats, template), template).collect()}
+        assert [(t.role, t.text) for t in back[1].turns] == [(("user", "assistant")[i % 2], t) for i, t in enumerate(said)]
+        assert back[1].loss_text == "".join(said[1::2]) and [(t.role, t.text) for t in back[2].turns] == [(template.open.format(role="a: b"), "z")]
+        assert back[2].state == "error" and not back[2].valid
+    with pytest.raises(ValueError):
+        _ = chat_format.Template(open="{role}", close="x").marks
+    with pytest.raises(ValueError):  # a text that ends with b would move the closing mark
+        _ = chat_format.Template(open="aa{role}ab", close="bab").escapes
+
+
+def test_chat_machine_is_part_of_the_digest_plan(spark):
+    chats = spark.createDataFrame([(1, 0, "user", "a")], "conv_id long, turn long, role string, text string")
+    plan = chat_format.digests(chats)._jdf.queryExecution().optimizedPlan().toString()
+    assert all(s in plan for s in ("asked", "answered", "told"))
+    assert chat_format.digests(chats.where("false")).count() == 0
+
+
 def test_suffix_sorting_and_removal(spark, texts):
     rng = random.Random(6)
     rows = np.array([[rng.choice(b"ab") for _ in range(60)] for _ in range(30)], np.uint8)
