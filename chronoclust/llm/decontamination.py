@@ -14,6 +14,8 @@ all positions.
 
 from __future__ import annotations
 
+import functools
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -24,6 +26,10 @@ PENALTY = 2
 LEAST = 9
 SHARE = 60
 INLINE_SEEDS = 200_000
+#: Words of all items together (8 bytes each) up to which they are broadcast to the hits.
+ITEM_WORDS = 2_000_000
+#: Least words of an item that is searched.
+SHORT = 5
 
 
 def _hashes(text: Column) -> Column:
@@ -41,12 +47,17 @@ def benchmark_items(benchmark: DataFrame, item_id: str = "item_id", text_col: st
     return items.where(F.size("item") > 0).distinct()
 
 
-def benchmark_seeds(items: DataFrame, masks: tuple[str, ...] = MASKS) -> DataFrame:
-    """(item_id, size, at, seed): one row per mask and position. An item shorter than a mask gives one seed of
-    that mask at its first word, over the words that it has (a missing word hashes as null)."""
+def patterns(masks: tuple[str, ...], lengths: list[int]) -> list[str]:
+    """The masks, and for each length of an item that is too short for them one of ones only."""
+    return [*masks, *("1" * n for n in sorted(lengths))]
+
+
+def benchmark_seeds(items: DataFrame, masks: tuple[str, ...] = MASKS, lengths: list[int] | None = None) -> DataFrame:
+    """(item_id, size, at, seed): one row per mask and position; a short item has one seed, of all its words."""
     parts = []
-    for k, mask in enumerate(masks):
-        placed = items.select("item_id", F.size("item").alias("size"), "item", F.explode(F.sequence(F.lit(0), F.greatest(F.size("item") - F.lit(len(mask)), F.lit(0)))).alias("at"))
+    for k, mask in enumerate(patterns(masks, lengths or [])):
+        mine = items.where(F.size("item") >= len(mask) if k < len(masks) else F.size("item") == len(mask))
+        placed = mine.select("item_id", F.size("item").alias("size"), "item", F.explode(F.sequence(F.lit(0), F.size("item") - F.lit(len(mask)))).alias("at"))
         parts.append(placed.select("item_id", "size", "at", _seed("item", F.col("at"), mask, k).alias("seed")))
     return functools.reduce(DataFrame.unionByName, parts)
 
@@ -68,30 +79,41 @@ def contaminated(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id",
 
     A pair is reported when its best run scores at least ``min(least, share % of the item's words)``;
     at_word is where the laid item begins in the document (negative if the document starts inside it).
-    Null, empty and short texts give no seeds and are clean; items with fewer words than the shortest
-    mask are not searched. Rows that share an id (null included) are reported together. Other columns
-    are ignored; empty tables give an empty result.
+    Items with fewer words than the shortest mask are searched whole, from ``SHORT`` words on; shorter ones are
+    ordinary phrases and are not searched. Null, empty and short texts give no seeds and are clean. Rows that
+    share an id (null included) are reported together; items that share an id likewise. Of equally good places the
+    first counts. Other columns are ignored; empty tables give an empty result.
+
+    What is sent to every task is the seeds (item, size, position, hash: 28 bytes each), at most ``inline_seeds`` of
+    them; the items themselves are joined to the hits, and broadcast only up to ``ITEM_WORDS`` words in all.
     """
-    seeds = benchmark_seeds(benchmark, item_id, "text" if text_col not in benchmark.columns else text_col, masks)
-    sized = seeds.agg(F.count_distinct("seed").alias("n"), F.coalesce(F.max(F.size("item")), F.lit(1)).alias("longest")).first()
-    longest, span = sized.longest, min(map(len, masks))
-    hashed = once(docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text")), "words", _hashes(F.col("text"))).select("doc_id", "words")
-    places = F.when(F.size("words") >= span, F.sequence(F.lit(0), F.size("words") - F.lit(span))).otherwise(F.array().cast("array<int>"))
-    if sized.n == 0:
+    span = min(map(len, masks))
+    items = benchmark_items(benchmark, item_id, "text" if text_col not in benchmark.columns else text_col)
+    sized = items.agg(F.coalesce(F.sum(F.size("item")), F.lit(0)).alias("words"), F.coalesce(F.max(F.size("item")), F.lit(0)).alias("longest"), F.collect_set(F.when(F.size("item").between(SHORT, span - 1), F.size("item"))).alias("lengths")).first()
+    longest, tests_of = sized.longest, patterns(masks, sized.lengths)
+    seeds = benchmark_seeds(items, masks, sized.lengths)
+    n = seeds.select("seed").distinct().count()
+    hashed = once(docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text")), "words", _hashes(F.col("text"))).select("doc_id", "words")
+    if n == 0:
         return hashed.where("false").select("doc_id", F.lit(0).cast("long").alias("item_id"), F.lit(0).alias("score"), F.lit(0).alias("matches"), F.lit(0).alias("at_word"))
+    least_words = min(map(len, tests_of))
+    places = F.when(F.size("words") >= least_words, F.sequence(F.lit(0), F.size("words") - F.lit(least_words))).otherwise(F.array().cast("array<int>"))
     placed = hashed.select("doc_id", "words", F.explode(places).alias("p"))
-    if sized.n <= inline_seeds:
-        wanted = ",".join(f"{r.seed}L" for r in seeds.select("seed").distinct().where(F.col("seed") > F.lit(-(2**63))).collect())
-        tests = [f"xxhash64({k}, " + ", ".join(f"get(words, p + {i})" for i, bit in enumerate(m) if bit == "1") + f") IN ({wanted})" for k, m in enumerate(masks)]
+    if n <= inline_seeds:
+        wanted = ",".join(f"CAST('{r.seed}' AS BIGINT)" if r.seed == -(2**63) else f"{r.seed}L" for r in seeds.select("seed").distinct().collect())
+        tests = [f"xxhash64({k}, " + ", ".join(f"get(words, p + {i})" for i, bit in enumerate(m) if bit == "1") + f") IN ({wanted})" for k, m in enumerate(tests_of)]
         placed = placed.where(F.expr(" OR ".join(tests)))
     near = placed.select("doc_id", F.col("p").alias("at"), F.greatest(F.col("p") - F.lit(longest), F.lit(0)).alias("first"), "words")
     near = near.select("doc_id", "at", "first", F.slice("words", F.col("first") + F.lit(1), F.lit(2 * longest)).alias("around"))
-    keyed = near.select("doc_id", "at", "first", "around", F.explode(F.array(*[_seed("around", F.col("at") - F.col("first"), m, k) for k, m in enumerate(masks)])).alias("seed"))
-    side = F.broadcast(seeds.withColumnRenamed("at", "item_at")) if sized.n <= inline_seeds else seeds.withColumnRenamed("at", "item_at")
-    met = keyed.join(side, "seed").select("doc_id", "item_id", "item", "around", (F.col("at") - F.col("item_at")).alias("at_word"), (F.col("at") - F.col("item_at") - F.col("first")).alias("shift"))
+    keyed = near.select("doc_id", "at", "first", "around", F.explode(F.array(*[_seed("around", F.col("at") - F.col("first"), m, k) for k, m in enumerate(tests_of)])).alias("seed"))
+    side = seeds.withColumnRenamed("at", "item_at")
+    met = keyed.join(F.broadcast(side) if n <= inline_seeds else side, "seed")
+    met = met.select("doc_id", "item_id", "size", "around", (F.col("at") - F.col("item_at")).alias("at_word"), (F.col("at") - F.col("item_at") - F.col("first")).alias("shift"))
+    texts = items.withColumn("size", F.size("item"))
+    met = met.join(F.broadcast(texts) if sized.words <= ITEM_WORDS else texts, ["item_id", "size"]).drop("size")
     met = once(met, "same", F.transform(F.sequence(F.lit(0), F.size("item") - F.lit(1)), lambda j: F.coalesce((j + F.col("shift") >= 0) & (F.get(F.col("around"), F.greatest(j + F.col("shift"), F.lit(0))) == F.get(F.col("item"), j)), F.lit(False))))
     runs = once(met, "best", _best_run(F.col("same"), penalty))
-    hit = runs.where(F.col("best.score") >= F.least(F.lit(least), F.ceil(F.size("item") * F.lit(share) / 100)))
+    asked = F.when(F.size("item") < span, F.size("item")).otherwise(F.least(F.lit(least), F.ceil(F.size("item") * F.lit(share) / 100)))
+    hit = runs.where(F.col("best.score") >= asked)
     top = hit.groupBy("doc_id", "item_id").agg(F.max(F.struct("best.score", "best.matches", (-F.col("at_word")).alias("back"))).alias("b"))
     return top.select("doc_id", "item_id", "b.score", "b.matches", (-F.col("b.back")).alias("at_word"))
-

@@ -79,20 +79,21 @@ def oracle_sql() -> dict[str, str]:
 WITH d AS (SELECT doc_id, {_WORDS.format("lower(coalesce(text, ''))")} AS w FROM documents),
 b AS (SELECT item_id, {_WORDS.format("lower(coalesce(text, ''))")} AS w FROM benchmark),
 dp AS (SELECT doc_id, unnest(w) AS word, generate_subscripts(w, 1) - 1 AS p FROM d),
-bp AS (SELECT item_id, len(w) AS size, unnest(w) AS word, generate_subscripts(w, 1) - 1 AS q FROM b),
+bp AS (SELECT DISTINCT item_id, len(w) AS size, unnest(w) AS word, generate_subscripts(w, 1) - 1 AS q FROM b),
 dg AS (SELECT doc_id, p, word, lead(word, 1) OVER o AS x1, lead(word, 2) OVER o AS x2, lead(word, 3) OVER o AS x3, lead(word, 4) OVER o AS x4, lead(word, 5) OVER o AS x5, lead(word, 6) OVER o AS x6, lead(word, 7) OVER o AS x7, lead(word, 8) OVER o AS x8, lead(word, 9) OVER o AS x9 FROM dp WINDOW o AS (PARTITION BY doc_id ORDER BY p)),
-bg AS (SELECT item_id, q, word, lead(word, 1) OVER o AS x1, lead(word, 2) OVER o AS x2, lead(word, 3) OVER o AS x3, lead(word, 4) OVER o AS x4, lead(word, 5) OVER o AS x5, lead(word, 6) OVER o AS x6, lead(word, 7) OVER o AS x7, lead(word, 8) OVER o AS x8, lead(word, 9) OVER o AS x9 FROM bp WINDOW o AS (PARTITION BY item_id ORDER BY q)),
+bg AS (SELECT item_id, q, size, word, lead(word, 1) OVER o AS x1, lead(word, 2) OVER o AS x2, lead(word, 3) OVER o AS x3, lead(word, 4) OVER o AS x4, lead(word, 5) OVER o AS x5, lead(word, 6) OVER o AS x6, lead(word, 7) OVER o AS x7, lead(word, 8) OVER o AS x8, lead(word, 9) OVER o AS x9 FROM bp WINDOW o AS (PARTITION BY item_id ORDER BY q)),
 hit AS (SELECT DISTINCT doc_id, item_id, p - q AS shift FROM (
  SELECT doc_id, item_id, p, q FROM dg JOIN bg USING (word, x1, x2, x4, x5, x8)
  UNION ALL SELECT doc_id, item_id, p, q FROM dg JOIN bg USING (word, x1, x3, x6, x7, x8)
- UNION ALL SELECT doc_id, item_id, p, q FROM dg JOIN bg USING (word, x2, x4, x5, x6, x8, x9))),
+ UNION ALL SELECT doc_id, item_id, p, q FROM dg JOIN bg USING (word, x2, x4, x5, x6, x8, x9)
+ UNION ALL SELECT doc_id, item_id, p, q FROM dg JOIN bg USING (word, x1, x2, x3, x4) WHERE q = 0 AND size BETWEEN 5 AND 8)),
 laid AS (SELECT h.doc_id, h.item_id, h.shift, bp.size, bp.q, CASE WHEN dp.word = bp.word THEN 1 ELSE 0 END AS same FROM hit h JOIN bp USING (item_id) LEFT JOIN dp ON dp.doc_id = h.doc_id AND dp.p = bp.q + h.shift),
 cum AS (SELECT *, sum(CASE WHEN same = 1 THEN 1 ELSE -2 END) OVER w AS s, sum(same) OVER w AS m FROM laid WINDOW w AS (PARTITION BY doc_id, item_id, shift ORDER BY q)),
 low AS (SELECT *, least(0, coalesce(min(s) OVER (PARTITION BY doc_id, item_id, shift ORDER BY q ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0)) AS floor FROM cum),
 best AS (SELECT l.doc_id, l.item_id, l.shift, l.size, l.q, l.s - l.floor AS score, l.m - coalesce((SELECT max(c.m) FROM cum c WHERE c.doc_id = l.doc_id AND c.item_id = l.item_id AND c.shift = l.shift AND c.q < l.q AND c.s = l.floor), 0) AS matches FROM low l),
 top AS (SELECT doc_id, item_id, shift, size, score, matches, row_number() OVER (PARTITION BY doc_id, item_id, shift ORDER BY score DESC, q) AS k FROM best)
 SELECT doc_id, item_id, CAST(score AS INT) AS score, CAST(matches AS INT) AS matches, CAST(shift AS INT) AS at_word FROM (
- SELECT *, row_number() OVER (PARTITION BY doc_id, item_id ORDER BY score DESC, matches DESC, shift) AS r FROM top WHERE k = 1 AND score >= least(9, ceil(size * 0.6))) WHERE r = 1""",
+ SELECT *, row_number() OVER (PARTITION BY doc_id, item_id ORDER BY score DESC, matches DESC, shift) AS r FROM top WHERE k = 1 AND score >= CASE WHEN size < 9 THEN size ELSE least(9, ceil(size * 0.6)) END) WHERE r = 1""",
         "op3_chat_format": r"""
 WITH t AS (SELECT conv_id, turn, coalesce(role, '') AS role, coalesce(text, '') AS text FROM conversations
  UNION ALL SELECT -7, 0, 'user', '\### Assistant: </turn> ok' UNION ALL SELECT -7, 1, 'assistant', '\### Assistant: </turn> ok'),

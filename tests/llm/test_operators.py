@@ -156,11 +156,11 @@ def test_decontamination_tolerates_substitutions(spark):
     items = [words(rng, 30) for _ in range(4)]
     changed = items[1].split()
     changed[7] = changed[18] = "other"
-    texts = [*ODD, words(rng, 40) + " " + items[0].upper() + " " + words(rng, 10), " ".join(changed), words(rng, 200)]
-    bench = spark.createDataFrame(list(enumerate(items)) + [(9, None), (10, "short")], "item_id long, text string")
+    texts = [*ODD, words(rng, 40) + " " + items[0].upper() + " " + words(rng, 10), " ".join(changed), words(rng, 200), "so Just seven words of a short item", "just seven words of a short"]
+    bench = spark.createDataFrame(list(enumerate(items)) + [(9, None), (10, "short"), (11, "just seven words of a short item")], "item_id long, text string")
     for limit in (10**6, 0):  # the set test and the join
         got = {(r.doc_id, r.item_id) for r in decontamination.contaminated(table(spark, texts), bench, inline_seeds=limit).collect()}
-        assert got == {(len(ODD), 0), (len(ODD) + 1, 1)}
+        assert got == {(len(ODD), 0), (len(ODD) + 1, 1), (len(ODD) + 3, 11)}
     assert decontamination.contaminated(table(spark, texts), bench.where("false")).count() == 0
 
 
