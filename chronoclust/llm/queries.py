@@ -118,12 +118,15 @@ tri AS (SELECT doc_id, p, count(*) OVER (PARTITION BY doc_id, a, b, c) AS times
 rep AS (SELECT doc_id, count(DISTINCT q) AS n_repeat_words FROM (SELECT doc_id, unnest([p, p + 1, p + 2]) AS q FROM tri WHERE times > 1) GROUP BY doc_id),
 lines AS (SELECT doc_id, count(*) AS n_lines, count(*) - count(DISTINCT line) AS n_dup_lines FROM (SELECT doc_id, unnest(string_split(text, chr(10))) AS line FROM d) WHERE regexp_matches(line, '[^\\x20\\x09-\\x0D]') GROUP BY doc_id),
 m AS (SELECT doc_id, lang, source, len(w) AS n_words, length(array_to_string(w, '')) AS word_chars, length(regexp_replace(array_to_string(w, ''), '[^#*$%&|<>]', '', 'g')) AS n_symbols, length(regexp_replace(array_to_string(w, ''), '[^A-ZÀÇÈÉÊÑÓÖÚÜ]', '', 'g')) AS n_upper, coalesce(n_lines, 0) AS n_lines, coalesce(n_dup_lines, 0) AS n_dup_lines, coalesce(n_repeat_words, 0) AS n_repeat_words FROM d LEFT JOIN rep USING (doc_id) LEFT JOIN lines USING (doc_id)),
-r AS (SELECT doc_id, lang, source, unnest([{{'k': 'a', 's': 40000, 'v': CASE WHEN word_chars > 0 THEN n_symbols * 1000000 // word_chars ELSE 0 END}}, {{'k': 'b', 's': 80000, 'v': CASE WHEN word_chars > 0 THEN n_upper * 1000000 // word_chars ELSE 0 END}}, {{'k': 'c', 's': 400000, 'v': CASE WHEN n_lines > 0 THEN n_dup_lines * 1000000 // n_lines ELSE 0 END}}, {{'k': 'd', 's': 400000, 'v': CASE WHEN n_words > 0 THEN n_repeat_words * 1000000 // n_words ELSE 0 END}}], recursive := true) FROM m),
-b AS (SELECT *, CASE WHEN v = 0 THEN 0 ELSE 1 + floor(ln(v) / ln(1.02)) END AS bucket FROM r),
-lev AS (SELECT 3 AS level, lang AS gl, source AS gs, k, s, bucket FROM b UNION ALL SELECT 2, lang, NULL, k, s, bucket FROM b UNION ALL SELECT 1, NULL, NULL, k, s, bucket FROM b),
-o AS (SELECT level, gl, gs, k, s, bucket, row_number() OVER (PARTITION BY level, gl, gs, k ORDER BY bucket) AS i, count(*) OVER (PARTITION BY level, gl, gs, k) AS size FROM lev),
-q AS (SELECT level, gl, gs, k, any_value(s) AS s, any_value(size) AS size, min(CASE WHEN i >= ceil(size * 0.5) THEN CASE WHEN bucket = 0 THEN 0 ELSE pow(1.02, bucket - 0.5) END END) AS mid, min(CASE WHEN i >= ceil(size * 0.25) THEN CASE WHEN bucket = 0 THEN 0 ELSE pow(1.02, bucket - 0.5) END END) AS low FROM o GROUP BY level, gl, gs, k),
-f AS (SELECT level, gl, gs, k, size, mid + 8 * (mid - low) + s AS fence FROM q),
-v AS (SELECT r.doc_id, bool_and(r.v <= coalesce(g.fence, l.fence, a.fence)) AS within FROM r LEFT JOIN f g ON g.level = 3 AND g.k = r.k AND g.size >= 200 AND g.gl IS NOT DISTINCT FROM r.lang AND g.gs IS NOT DISTINCT FROM r.source LEFT JOIN f l ON l.level = 2 AND l.k = r.k AND l.size >= 200 AND l.gl IS NOT DISTINCT FROM r.lang LEFT JOIN f a ON a.level = 1 AND a.k = r.k GROUP BY r.doc_id)
+r AS (SELECT doc_id, lang, source, n_words < 50 OR 100 * n_repeat_words > 50 * n_words AS out, unnest([{{'k': 'a', 'v': (n_symbols + 1) * 1000000 // (word_chars + 1), 'p': CAST(floor(greatest(n_symbols + 1 - 2 * sqrt(n_symbols + 1), 0) * 1000000 / (word_chars + 1)) AS BIGINT)}}, {{'k': 'b', 'v': (n_upper + 1) * 1000000 // (word_chars + 1), 'p': CAST(floor(greatest(n_upper + 1 - 2 * sqrt(n_upper + 1), 0) * 1000000 / (word_chars + 1)) AS BIGINT)}}, {{'k': 'c', 'v': (n_dup_lines + 1) * 1000000 // (n_lines + 1), 'p': CAST(floor(greatest(n_dup_lines + 1 - 2 * sqrt(n_dup_lines + 1), 0) * 1000000 / (n_lines + 1)) AS BIGINT)}}, {{'k': 'd', 'v': (n_repeat_words + 1) * 1000000 // (n_words + 1), 'p': CAST(floor(greatest(n_repeat_words + 1 - 2 * sqrt(n_repeat_words + 1), 0) * 1000000 / (n_words + 1)) AS BIGINT)}}], recursive := true) FROM m),
+b AS (SELECT *, CASE WHEN v = 0 THEN 0 ELSE 1 + floor(ln(v) / ln(1.02)) END AS bucket FROM r WHERE NOT out),
+lev AS (SELECT 3 AS level, lang AS gl, source AS gs, k, bucket FROM b UNION ALL SELECT 2, lang, NULL, k, bucket FROM b UNION ALL SELECT 1, NULL, NULL, k, bucket FROM b),
+o AS (SELECT level, gl, gs, k, bucket, row_number() OVER (PARTITION BY level, gl, gs, k ORDER BY bucket) AS i, count(*) OVER (PARTITION BY level, gl, gs, k) AS size FROM lev),
+q AS (SELECT level, gl, gs, k, any_value(size) AS size, min(CASE WHEN i >= ceil(size * 0.5) THEN bucket END) AS mid, min(CASE WHEN i >= ceil(size * 0.25) THEN bucket END) AS low FROM o GROUP BY level, gl, gs, k),
+q1 AS (SELECT k, q.mid, greatest((SELECT sum(x.size * (x.mid - x.low)) / sum(x.size) FROM q x WHERE x.level = 3 AND x.k = q.k), 1) AS far FROM q WHERE level = 1),
+sl AS (SELECT gl, k, sum(size * (mid - low)) / sum(size) AS far FROM q WHERE level = 3 GROUP BY gl, k),
+q2 AS (SELECT q.gl, q.k, (size * q.mid + 50 * u.mid) / (size + 50) AS mid, greatest((size * sl.far + 50 * u.far) / (size + 50), u.far / 2) AS far FROM q JOIN q1 u USING (k) JOIN sl ON sl.k = q.k AND sl.gl IS NOT DISTINCT FROM q.gl WHERE level = 2),
+f AS (SELECT q.gl, gs, q.k, pow(1.02, (size * q.mid + 50 * u.mid) / (size + 50) - 0.5 + 6 * greatest((size * (q.mid - low) + 50 * u.far) / (size + 50), u.far / 2)) AS fence FROM q JOIN q2 u ON u.k = q.k AND u.gl IS NOT DISTINCT FROM q.gl WHERE level = 3),
+v AS (SELECT r.doc_id, bool_and(r.p <= coalesce(f.fence, 'inf')) AS within FROM r LEFT JOIN f ON f.k = r.k AND f.gl IS NOT DISTINCT FROM r.lang AND f.gs IS NOT DISTINCT FROM r.source GROUP BY r.doc_id)
 SELECT doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, (n_words < 50 OR 100 * n_repeat_words > 50 * n_words) AS base_failed, NOT (n_words < 50 OR 100 * n_repeat_words > 50 * n_words) AND within AS kept FROM m JOIN v USING (doc_id)""",
     }

@@ -134,14 +134,27 @@ def test_block_pairs_against_sets():
 
 def test_quality_rules(spark, texts):
     junk = ["### $$$ %%% " * 40 + words(random.Random(i), 80) for i in range(5)]
-    clean = [words(random.Random(100 + i), 80) for i in range(60)]
-    rows = quality_rules.quality_verdicts(table(spark, texts + junk + clean), min_group=10).collect()
+    clean = [words(random.Random(100 + i), 60 + 3 * i) for i in range(60)]
+    rows = quality_rules.quality_verdicts(table(spark, texts + junk + clean)).collect()
     n = len(texts)
     kept = {r.doc_id: r.kept for r in rows}
     assert len(rows) == n + 65 and not any(kept[n + i] for i in range(5)) and all(kept[n + 5 + i] for i in range(60))
     assert quality_rules.quality_verdicts(table(spark, [])).count() == 0
 
 
+def test_fences_follow_language_and_source(spark):
+    rng = random.Random(15)
+    signs = lambda n, every: " ".join(w + ("#" if i % every == 0 else "") for i, w in enumerate(words(rng, n).split()))
+    plain = [("plain", words(rng, rng.randint(60, 400))) for _ in range(150)]
+    technical = [("signs", signs(rng.randint(60, 400), 4)) for _ in range(150)]
+    odd = [("plain", signs(300, 4)), ("signs", signs(300, 4)), ("signs", "#$%" * 400 + words(rng, 200)), (None, words(rng, 100))]
+    rows = [(i, t, "en", s) for i, (s, t) in enumerate(plain + technical + odd)]
+    got = {r.doc_id: r for r in quality_rules.quality_verdicts(spark.createDataFrame(rows, "doc_id long, text string, lang string, source string")).collect()}
+    assert all(got[i].kept for i in range(300))
+    assert [got[300 + i].kept for i in range(4)] == [False, True, False, True]  # what is odd in one source is usual in the other
+    assert got[0].symbols_fence * 2 < got[150].symbols_fence and len({r.same_words_fence for r in got.values()}) == 3
+
+
 def test_classifier_held_out(spark):
     texts = [words(random.Random(i), 60) if i % 2 else "BAD!! " * 20 + "%% ## " * 20 for i in range(80)]
     labels = spark.createDataFrame([(i, i % 2) for i in range(80)] + [(90, None), (None, 1)], "doc_id long, quality int")
