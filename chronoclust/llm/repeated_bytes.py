@@ -1,4 +1,4 @@
-"""Exact repeated strings of ``width`` bytes over a collection, found by sparse suffix sorting.
+"""Repeated strings of ``width`` bytes over a collection, found by sparse suffix sorting.
 
 Sorting every suffix of the collection is not needed: each ``width``-byte string is represented by one of
 its own ``gram``-byte substrings, the one with the smallest hash (winnowing), so equal strings are
@@ -8,10 +8,11 @@ only where the same substring stands at two places at least.
 1. Winnowed grams (hash, document, position) with a digest of their surroundings, the bytes that a
    string through the place can have. Places with equal surroundings are combined in each batch
    before the exchange; all but the earliest are repeats at once. Grams that stand in one
-   surrounding only are dropped.
+   surrounding only are dropped. Equal grams and equal surroundings are told by two 64-bit hashes together, not
+   byte by byte: the one step whose result rests on hashes.
 2. One join with the texts (sent compressed) cuts the surroundings of the remaining first places: at
    most ``width - gram`` bytes before and ``width`` bytes from it on.
-3. Groups of one gram are sorted on both sides of it, deep-shallow: multikey sort of machine words to
+3. Groups of one gram are sorted on both sides of it, deep-shallow: multikey quicksort of 8-byte words to
    a shallow depth, then blind tries order what is still tied. Common prefixes of neighbours give, for
    each depth d, classes of equal strings that begin d bytes before the gram. All but the earliest of
    a class are repeats.
@@ -28,9 +29,10 @@ import zlib
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from ..plans.durable import Tables
 from .textblocks import blocks, mix, powers
 from .winnow import byte_grams, picked
 
@@ -94,6 +96,32 @@ class BlindTrie:
         return out
 
 
+def multikey(group: np.ndarray, keys: np.ndarray, depth: int) -> tuple[np.ndarray, np.ndarray]:
+    """Multikey quicksort of rows of words within ascending ``group``, to ``depth`` words: the order, and a number for
+    each place that tells rows tied so far. All open segments are split at once: around the word of
+    their middle row into less, equal and greater; only the equal part goes on to the next word."""
+    n = len(group)
+    order = np.argsort(group, kind="stable")
+    segment = np.concatenate(([0], np.cumsum(group[order][1:] != group[order][:-1])))
+    level = np.zeros(n, np.int64)
+    while True:
+        at = np.flatnonzero((np.bincount(segment)[segment] > 1) & (level < depth))
+        if not len(at):
+            return order, segment
+        rows, s = order[at], segment[at]
+        value = keys[rows, level[at]]
+        first = np.flatnonzero(np.concatenate(([True], s[1:] != s[:-1])))
+        count = np.diff(np.append(first, len(s)))
+        pivot = np.repeat(value[first + count // 2], count)
+        part = 3 * s + np.where(value < pivot, 0, np.where(value == pivot, 1, 2))
+        by = np.argsort(part, kind="stable")
+        order[at] = rows[by]
+        level[at] += part[by] % 3 == 1
+        name = 3 * segment + 1
+        name[at] = part[by]
+        segment = np.concatenate(([0], np.cumsum(name[1:] != name[:-1])))
+
+
 def deep_shallow(group: np.ndarray, text: np.ndarray, shallow: int = SHALLOW) -> np.ndarray:
     """Order of the rows of ``text`` (n, length) within ascending ``group``."""
     n, length = text.shape
@@ -102,10 +130,10 @@ def deep_shallow(group: np.ndarray, text: np.ndarray, shallow: int = SHALLOW) ->
     padded[:, :length] = text
     keys = padded.view(">u8").astype(np.uint64)
     depth = min(-(-shallow // 8), keys.shape[1])
-    order = np.lexsort((*[keys[:, j] for j in reversed(range(depth))], group))
+    order, tied_with = multikey(group, keys, depth)
     if depth == keys.shape[1]:
         return order
-    same = (group[order][1:] == group[order][:-1]) & (keys[order][1:, :depth] == keys[order][:-1, :depth]).all(1)
+    same = tied_with[1:] == tied_with[:-1]
     starts = np.flatnonzero(np.concatenate(([True], ~same)))
     ends = np.concatenate((starts[1:], [n]))
     rest = keys[:, depth:]
@@ -182,7 +210,7 @@ def _anchors(docs: DataFrame, width: int, gram: int) -> DataFrame:
 
     def run(batches):
         for batch in batches:
-            ids, parts = batch.column(0).to_numpy(zero_copy_only=False), []
+            ids, base, parts = batch.column(0).to_numpy(zero_copy_only=False), batch.column(2).to_numpy(zero_copy_only=False) << 32, []
             for first, _, data, offsets in blocks(batch.column(1)):
                 hashes, inside, sums, down = byte_grams(data, offsets, gram)
                 at = picked(hashes, inside, np.minimum(offsets, len(hashes)), before + 1)
@@ -191,14 +219,14 @@ def _anchors(docs: DataFrame, width: int, gram: int) -> DataFrame:
                 at, row = at[long], row[long]
                 left, right = np.minimum(at - offsets[row], before), np.minimum(offsets[row + 1] - at, width)
                 around = mix((sums[at + right] - sums[at - left]) * down[at - left] + (left * 1024 + right).astype(np.uint64))
-                parts.append((hashes[at].astype(np.int64), around.astype(np.int64), ids[first + row].astype(np.int64), (at - offsets[row]).astype(np.int32), left.astype(np.int32), right.astype(np.int32)))
+                parts.append((hashes[at].astype(np.int64), around.astype(np.int64), ids[first + row].astype(np.int64), (at - offsets[row]) + base[first + row], left.astype(np.int32), right.astype(np.int32)))
                 if sum(len(x[0]) for x in parts) > COMBINE:
                     yield combined(parts)
                     parts = []
             if parts:
                 yield combined(parts)
 
-    return docs.mapInArrow(run, "gram long, around long, doc_id long, at int, room_left int, room_right int, known boolean")
+    return docs.mapInArrow(run, "gram long, around long, doc_id long, at long, room_left int, room_right int, known boolean")
 
 
 def _settled(anchors: DataFrame) -> DataFrame:
@@ -245,9 +273,9 @@ def _settled(anchors: DataFrame) -> DataFrame:
 def _compressed(docs: DataFrame) -> DataFrame:
     def run(batches):
         for batch in batches:
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([zlib.compress((t or "").encode(), 1) for t in batch.column(1).to_pylist()], pa.binary())], names=["doc_id", "packed"])
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([zlib.compress((t or "").encode(), 1) for t in batch.column(1).to_pylist()], pa.binary()), batch.column(2)], names=["doc_id", "packed", "part"])
 
-    return docs.mapInArrow(run, "doc_id long, packed binary")
+    return docs.mapInArrow(run, "doc_id long, packed binary, part long")
 
 
 def _surroundings(placed: DataFrame, width: int, gram: int) -> DataFrame:
@@ -263,6 +291,7 @@ def _surroundings(placed: DataFrame, width: int, gram: int) -> DataFrame:
                 raw = zlib.decompress(packed)
                 padded = np.frombuffer(bytes(before) + raw + bytes(width), np.uint8)
                 at, grams = np.array(places, np.int64), np.array(grams, np.int64)
+                base, at = at >> 32 << 32, at & 0xFFFFFFFF
                 around = padded[at[:, None] + np.arange(before + width)]
                 left, right = np.minimum(at, before), np.minimum(len(raw) - at, width)
                 for side, fits, lo, hi, a, b in ((0, right >= width - half, before - half, before + width, before + gram, before + width - half), (1, left > half, 0, before + width - half - 1, before - half - 1, before)):
@@ -272,7 +301,7 @@ def _surroundings(placed: DataFrame, width: int, gram: int) -> DataFrame:
                     text = np.ascontiguousarray(part[:, lo:hi])
                     n, size = text.shape
                     binary = pa.FixedSizeBinaryArray.from_buffers(pa.binary(size), n, [None, pa.py_buffer(text.tobytes())]).cast(pa.binary())
-                    yield pa.RecordBatch.from_arrays([pa.array(grams[fits]), pa.array(key), pa.array(np.full(n, side, np.int32)), pa.array(np.full(n, doc, np.int64)), pa.array(at[fits].astype(np.int32)), pa.array(left[fits].astype(np.int32)), pa.array(right[fits].astype(np.int32)), binary], names=["gram", "half", "side", "doc_id", "at", "room_left", "room_right", "around"])
+                    yield pa.RecordBatch.from_arrays([pa.array(grams[fits]), pa.array(key), pa.array(np.full(n, side, np.int32)), pa.array(np.full(n, doc, np.int64)), pa.array((at + base)[fits]), pa.array(left[fits].astype(np.int32)), pa.array(right[fits].astype(np.int32)), binary], names=["gram", "half", "side", "doc_id", "at", "room_left", "room_right", "around"])
 
     def joined(batches):
         held, rows = [], 0
@@ -285,7 +314,7 @@ def _surroundings(placed: DataFrame, width: int, gram: int) -> DataFrame:
         if rows:
             yield pa.Table.from_batches(held).combine_chunks().to_batches()[0]
 
-    return placed.mapInArrow(joined, "gram long, half long, side int, doc_id long, at int, room_left int, room_right int, around binary")
+    return placed.mapInArrow(joined, "gram long, half long, side int, doc_id long, at long, room_left int, room_right int, around binary")
 
 
 def _repeats(sides: DataFrame, width: int, gram: int) -> DataFrame:
@@ -351,7 +380,7 @@ def _cut_out(marked: DataFrame) -> DataFrame:
                 raw = zlib.decompress(packed)
                 kept, at, gone, spans = hashlib.sha256(), 0, 0, 0
                 reach = -1
-                for a, b in sorted(zip(starts or (), ends or (), strict=True)):
+                for a, b in sorted((a & 0xFFFFFFFF, b & 0xFFFFFFFF) for a, b in zip(starts or (), ends or (), strict=True)):
                     if a > reach:
                         spans += 1
                         kept.update(raw[max(reach, 0) : a])
@@ -367,35 +396,37 @@ def _cut_out(marked: DataFrame) -> DataFrame:
     return marked.mapInArrow(run, "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string")
 
 
+def _parts(texts: DataFrame) -> tuple[DataFrame, DataFrame]:
+    """``texts`` with a number ``part`` for the different texts of one id (0 where an id has one text), and the same with
+    each (doc_id, part) once and no null ids. Only rows of ids that stand more than once are exchanged for it."""
+    counted = texts.select("doc_id", F.xxhash64("text").alias("h")).groupBy("doc_id").agg(F.count("*").alias("rows")).where("rows > 1 and doc_id is not null").select("doc_id")
+    first = texts.withColumn("part", F.lit(0).cast("long"))
+    if counted.isEmpty():
+        return first, first.where("doc_id is not null")
+    rank = Window.partitionBy("doc_id").orderBy("text")
+    several = texts.join(counted, "doc_id", "left_semi").withColumn("part", (F.dense_rank().over(rank) - 1).cast("long"))
+    rest = first.join(counted, "doc_id", "left_anti")
+    return rest.unionByName(several), rest.where("doc_id is not null").unionByName(several.dropDuplicates(["doc_id", "part"]))
+
+
 def without_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = WIDTH, gram: int = GRAM) -> DataFrame:
     """One row per row of ``docs``: doc_id, n_bytes, n_removed, n_spans, kept_sha256.
 
     Removed is every UTF-8 byte covered by a ``width``-byte string that also starts earlier: in a
     document with a smaller id, or before it in the same one. Overlaps count, strings never cross
-    documents and are judged on the input. A null or empty text has nothing to remove. Rows that
-    repeat an id are alike and all get the result of one of them if their texts are equal. A row with a null
-    id is returned untouched and does not count as an earlier place. Other columns are ignored; an
-    empty table gives an empty result.
+    documents and are judged on the input. A null or empty text has nothing to remove. Rows equal in id and text
+    are one document and get its result; different texts of one id are documents of their own, the smaller
+    text the earlier one. A row with a null id is returned untouched and does not count as an earlier place.
+    Other columns are ignored; an empty table gives an empty result.
     """
-    texts = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"))
-    named = texts.where("doc_id is not null")
-    places = _written(_settled(_anchors(named, width, gram)))
+    texts = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.coalesce(F.col(text_col).cast("string"), F.lit("")).alias("text"))
+    texts, named = _parts(texts)
+    places = Tables(docs.sparkSession).put("places", _settled(_anchors(named, width, gram)))
+    part = F.shiftright("at", 32).alias("part")
     # Later places of equal surroundings: every string that fits is a repeat.
-    later = places.where("known").where(F.col("room_left") + F.col("room_right") >= width).select("doc_id", (F.col("at") - F.col("room_left")).cast("long").alias("start"), (F.col("at") + F.col("room_right")).cast("long").alias("end"))
-    asked = places.where("not known").groupBy("doc_id").agg(F.collect_list("gram").alias("grams"), F.collect_list("at").alias("places"))
-    placed = _compressed(named).join(asked, "doc_id").select("doc_id", "packed", "grams", "places")
-    ranges = _repeats(_surroundings(placed, width, gram), width, gram)
-    marks = ranges.unionByName(later).groupBy("doc_id").agg(F.sort_array(F.collect_set(F.struct("start", "end"))).alias("r")).select("doc_id", F.col("r.start").alias("starts"), F.col("r.end").alias("ends"))
-    return _cut_out(_compressed(texts).join(marks, "doc_id", "left").select("doc_id", "packed", "starts", "ends"))
-
-
-def _written(df: DataFrame) -> DataFrame:
-    """A table in the cluster's checkpoint folder: like a checkpoint, but compressed."""
-    import tempfile
-    import uuid
-
-    spark = df.sparkSession
-    folder = spark.sparkContext.getCheckpointDir() or spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="ck-")
-    path = f"{folder}/table-{uuid.uuid4().hex}"
-    df.write.option("compression", "zstd").parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    later = places.where("known").where(F.col("room_left") + F.col("room_right") >= width).select("doc_id", part, (F.col("at") - F.col("room_left")).alias("start"), (F.col("at") + F.col("room_right")).alias("end"))
+    asked = places.where("not known").groupBy("doc_id", part).agg(F.collect_list("gram").alias("grams"), F.collect_list("at").alias("places"))
+    placed = _compressed(named).join(asked, ["doc_id", "part"]).select("doc_id", "packed", "grams", "places")
+    ranges = _repeats(_surroundings(placed, width, gram), width, gram).select("doc_id", F.shiftright("start", 32).alias("part"), "start", "end")
+    marks = ranges.unionByName(later).groupBy("doc_id", "part").agg(F.sort_array(F.collect_set(F.struct("start", "end"))).alias("r")).select("doc_id", "part", F.col("r.start").alias("starts"), F.col("r.end").alias("ends"))
+    return _cut_out(_compressed(texts).join(marks, ["doc_id", "part"], "left").select("doc_id", "packed", "starts", "ends"))

@@ -220,17 +220,41 @@ def test_suffix_sorting_and_removal(spark, texts):
     order = repeated_bytes.deep_shallow(group, rows, 16)
     assert [(group[i], rows[i].tobytes()) for i in order] == sorted((group[i], rows[i].tobytes()) for i in range(30))
     docs = [*texts, "ab" * 300, "q" * 250]
-    got = {r.doc_id: (r.n_bytes, r.n_removed, r.kept_sha256) for r in repeated_bytes.without_repeats(table(spark, docs)).collect()}
-    seen = set()
-    for i, t in enumerate(docs):
+    assert brute_repeats(list(enumerate(docs))) == {r.doc_id: (r.n_bytes, r.n_removed, r.kept_sha256) for r in repeated_bytes.without_repeats(table(spark, docs)).collect()}
+    assert repeated_bytes.without_repeats(table(spark, [])).count() == 0
+
+
+def brute_repeats(rows):
+    got, seen = {}, set()
+    for i, t in rows:
         raw = (t or "").encode()
         gone = [False] * len(raw)
         for p in range(len(raw) - 99):
             if raw[p : p + 100] in seen:
                 gone[p : p + 100] = [True] * 100
             seen.add(raw[p : p + 100])
-        kept = bytes(b for b, g in zip(raw, gone, strict=True) if not g)
-        assert got[i] == (len(raw), sum(gone), hashlib.sha256(kept).hexdigest()), i
+        got[i] = (len(raw), sum(gone), hashlib.sha256(bytes(b for b, g in zip(raw, gone, strict=True) if not g)).hexdigest())
+    return got
+
+
+def test_repeated_bytes_of_repeated_ids(spark):
+    rng = random.Random(16)
+    a, b = words(rng, 60), words(rng, 50)
+    rows = [(1, a), (1, a), (2, f"zz {a} {b}"), (2, f"aa {b} {a[:200]}"), (None, a), (3, b), (None, None)]
+    got = [(r.doc_id, r.n_bytes, r.n_removed, r.kept_sha256) for r in repeated_bytes.without_repeats(spark.createDataFrame(rows, "doc_id long, text string")).collect()]
+    order = [(1, a), ((2, 0), f"aa {b} {a[:200]}"), ((2, 1), f"zz {a} {b}"), (3, b)]
+    want = brute_repeats(order)
+    flat = [(1, *want[1]), (1, *want[1]), (2, *want[(2, 0)]), (2, *want[(2, 1)]), (3, *want[3]), (None, len(a), 0, hashlib.sha256(a.encode()).hexdigest()), (None, 0, 0, hashlib.sha256(b"").hexdigest())]
+    assert sorted(got, key=repr) == sorted(flat, key=repr)
+
+
+def test_multikey_ties_and_long_common_prefixes():
+    rng = np.random.default_rng(4)
+    rows = rng.integers(97, 99, (400, 72)).astype(np.uint8)
+    rows[100:300, :40], rows[350:] = rows[100, :40], rows[0]
+    group = np.sort(rng.integers(0, 3, 400))
+    order = repeated_bytes.deep_shallow(group, rows, 32)
+    assert [(group[i], rows[i].tobytes()) for i in order] == sorted((group[i], rows[i].tobytes()) for i in range(400))
 
 
 def test_fuzzy_passages(spark):
