@@ -22,6 +22,7 @@ from .docstats import COUNTS, with_counts
 FEATURES = ("log_words", "word_length", "symbols", "line_words", "same_lines", "same_words", "distinct", "capitals", "digits", "stops", "cries", "long_words")
 SHRINK = 0.1
 RIDGE = 0.05
+STEPS = 1 << 16
 
 
 def features(counts: pd.DataFrame) -> np.ndarray:
@@ -37,7 +38,7 @@ def features(counts: pd.DataFrame) -> np.ndarray:
 
 @dataclass
 class Discriminant:
-    """Means, inverse-free Cholesky factors and constants of the two classes."""
+    """Means, inverses of the Cholesky factors (computed once, when fitted) and constants of the two classes."""
 
     mean: np.ndarray
     factor: np.ndarray
@@ -59,30 +60,33 @@ class Discriminant:
             weight = min(1.0, shrink + d / (count[k] + 2 * d))
             cov = (1 - weight) * own + weight * pooled + ridge * spread + 1e-6 * np.eye(d)
             low = np.linalg.cholesky(cov)
-            factor.append(low)
+            factor.append(np.linalg.inv(low))
             constant.append(np.log((count[k] + 1) / (total + 2)) - np.log(np.diag(low)).sum())
         return Discriminant(mean, np.array(factor), np.array(constant), scale)
 
     def scores(self, x: np.ndarray) -> np.ndarray:
-        log = [self.constant[k] - 0.5 * (np.linalg.solve(self.factor[k], (x - self.mean[k]).T) ** 2).sum(0) for k in (0, 1)]
+        log = [self.constant[k] - 0.5 * (((x - self.mean[k]) @ self.factor[k].T) ** 2).sum(1) for k in (0, 1)]
         return 1 / (1 + np.exp(-np.clip(self.scale * (log[1] - log[0]), -60, 60)))
 
 
 def fit(counted: DataFrame, label_col: str) -> Discriminant:
-    """From rows of counts with a 0/1 label."""
+    """From rows of counts with a 0/1 label. Moments are sums of integers (features in steps of 1 / STEPS), so they do
+    not depend on the order in which tasks finish."""
     d = len(FEATURES)
 
     def moments(batches):
         for pdf in batches:
             for label, part in pdf.groupby(label_col):
-                x = features(part)
+                x = np.rint(features(part) * STEPS).astype(np.int64)
                 flat = np.concatenate(([len(x)], x.sum(0), (x.T @ x).ravel()))
                 yield pd.DataFrame({"label": int(label), "entry": np.arange(len(flat)), "value": flat})
 
-    rows = counted.select(label_col, *COUNTS).mapInPandas(moments, "label int, entry int, value double").groupBy("label", "entry").agg(F.sum("value").alias("value")).collect()
+    summed = counted.select(label_col, *COUNTS).mapInPandas(moments, "label int, entry int, value long").groupBy("label", "entry").agg(F.sum(F.col("value").cast("decimal(38,0)")).alias("value"))
     table = np.zeros((2, 1 + d + d * d))
-    for r in rows:
-        table[r.label, r.entry] = r.value
+    for r in summed.collect():  # 1 + d + d * d numbers a class
+        table[r.label, r.entry] = float(r.value)
+    table[:, 1 : d + 1] /= STEPS
+    table[:, d + 1 :] /= STEPS**2
     return Discriminant.from_moments(table[:, 0], table[:, 1 : d + 1], table[:, d + 1 :].reshape(2, d, d))
 
 
