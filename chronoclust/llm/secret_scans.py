@@ -1,10 +1,12 @@
 """Secret scans: fixed patterns, and probabilistic automata inferred from labelled credentials.
 
-Grammar inference: the labelled examples of a format make a prefix tree with visit and end counts.
-States are merged in red-blue order when their end and symbol frequencies agree by Hoeffding's bound,
-recursively along shared symbols, so the tree folds into a small probabilistic automaton with loops.
-A candidate's format likelihood is the mean log-ratio per character between its best automaton and a
-background automaton inferred from labelled strings that are no credentials.
+Grammar inference: the labelled examples of a format make a prefix tree with visit and end counts; characters that
+many examples have in one place (prefixes, separators) have arcs of their own, the rest of an alphabet shares an
+arc with the frequencies of its character types. States are merged in red-blue order when their end, arc and type
+frequencies agree by Hoeffding's bound, recursively along shared arcs: a random stretch of fixed length stays a
+chain of states, one of varying length folds into a loop. A candidate's format likelihood is the mean log-ratio
+per character between its best automaton and a background automaton inferred from labelled strings that
+are no credentials (identifiers, slugs, hosts, paths, dates, UUIDs).
 """
 
 from __future__ import annotations
@@ -14,8 +16,9 @@ import math
 import random
 import re
 import string
+from collections import Counter
 from collections.abc import Iterable
-from dataclasses import dataclass
+from dataclasses import dataclass, field
 
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -27,8 +30,8 @@ _ASSIGN = re.compile(r"""(password|passwd|secret|token|api_?key)["']?\x20*[:=]\x
 _ACCESS = re.compile(r"AKIA[A-Z0-9]+")
 _HEX = re.compile(r"[0-9a-f]{24,}")
 _RUN = re.compile(r"(?<![A-Za-z0-9+/_.=-])[A-Za-z0-9+/_.=-]{16,}")
-_DIGITS = b"0123456789"
-LITERAL = 4
+#: Share of a state's visits, and least number of them, from which a character has an arc of its own.
+LITERAL, LEAST_SEEN = 0.2, 5
 #: A credential can begin after, or end before, any of these.
 SEPARATORS = "=.-_+/"
 
@@ -44,154 +47,178 @@ def base_spans(text: str) -> list[tuple[int, int, str]]:
     return [(a, b, KINDS[k]) for a, b, k in sorted(found, key=lambda x: (x[0], x[2]))]
 
 
-_LITERALS = frozenset(string.ascii_letters + string.digits + "+/")
-_SIZES = {"d": 10, "h": 6, "l": 20, "H": 6, "U": 20}
-
-
-def symbols(word: str) -> list[str]:
-    """The first characters as they are (formats announce themselves there), then character classes."""
-    out = []
-    for i, c in enumerate(word):
-        if i < LITERAL:
-            out.append("=" + c)
-        elif c.isdigit():
-            out.append("d")
-        elif c in "abcdef":
-            out.append("h")
-        elif c.islower():
-            out.append("l")
-        elif c in "ABCDEF":
-            out.append("H")
-        elif c.isupper():
-            out.append("U")
-        else:
-            out.append(c)
-    return out
+#: Character types of an emission, with the number of characters of each.
+_TYPES = {"d": string.digits, "h": "abcdef", "l": "ghijklmnopqrstuvwxyz", "H": "ABCDEF", "U": "GHIJKLMNOPQRSTUVWXYZ", "p": "+/", "s": "_-", "e": "=."}
+_TYPE = {c: t for t, chars in _TYPES.items() for c in chars}
+
+
+@dataclass
+class State:
+    """A state of a prefix tree or of the automaton folded from it.
+
+    ``literal``: characters that have an arc of their own (state, visits); ``others``: the state that all other characters
+    lead to, and how often each type of them was seen there."""
+
+    visits: int = 0
+    stops: int = 0
+    literal: dict[str, list] = field(default_factory=dict)
+    others: int | None = None
+    types: dict[str, int] = field(default_factory=dict)
 
 
 @dataclass
 class Automaton:
-    """arcs[state][symbol] = (next state, log probability); ends[state] = log probability to stop;
-    unseen[state] = the arc of a literal that no example has there, or None."""
+    """States with log probabilities: literal[c] = (next, log p); others[type] = (next, log p of the type);
+    within[c] = log p of a character among those of its type."""
 
-    arcs: list[dict[str, tuple[int, float]]]
+    literal: list[dict[str, tuple[int, float]]]
+    others: list[dict[str, tuple[int, float]]]
     ends: list[float]
-    unseen: list[tuple[int, float] | None]
+    within: dict[str, float]
+
+    def _step(self, state: int, c: str) -> tuple[int, float] | None:
+        arc = self.literal[state].get(c)
+        if arc is None and (arc := self.others[state].get(_TYPE.get(c, ""))) is not None:
+            return arc[0], arc[1] + self.within[c]
+        return arc
 
     def stops(self, word: str, at: list[int]) -> dict[int, float]:
         """Log likelihood of each prefix of the lengths ``at`` (ascending) that can be made."""
         state, total, out, wanted = 0, 0.0, {}, set(at)
-        for i, s in enumerate(symbols(word[: at[-1]])):
-            arc = self.arcs[state].get(s) or (self.unseen[state] if s[0] == "=" and s[1:] in _LITERALS else None)
+        for i, c in enumerate(word[: at[-1]]):
+            arc = self._step(state, c)
             if arc is None:
                 return out
-            state = arc[0]
-            total += arc[1] - math.log(_SIZES.get(s, 1))
+            state, total = arc[0], total + arc[1]
             if i + 1 in wanted and self.ends[state] > -math.inf:
                 out[i + 1] = total + self.ends[state]
         return out
 
     def likelihood(self, word: str, floor: float = -math.inf) -> float:
-        """Log likelihood of the characters; ``floor`` replaces the probability of an unknown arc."""
+        """Log likelihood of the characters; ``floor`` replaces the probability of an unknown arc or end."""
         state, total = 0, 0.0
-        for s in symbols(word):
-            arc = self.arcs[state].get(s)
-            if arc is None and floor == -math.inf and s[0] == "=" and s[1:] in _LITERALS:
-                arc = self.unseen[state]
+        for c in word:
+            arc = self._step(state, c)
             if arc is None:
                 if floor == -math.inf:
                     return floor
                 total += floor
                 continue
-            state = arc[0]
-            total += arc[1] - math.log(_SIZES.get(s, 1))
-        end = self.ends[state]
-        return total + (end if end > -math.inf else floor)
+            state, total = arc[0], total + arc[1]
+        return total + max(self.ends[state], floor)
+
+
+def prefix_tree(examples: list[str]) -> list[State]:
+    """The prefix tree of the examples. A character that a share ``LITERAL`` of a state's visits goes on with has an arc of its
+    own there, and so has a dot; the rest of an alphabet shares one arc, so visits do not thin out."""
+    states, todo = [State()], [(0, 0, examples)]
+    while todo:
+        at, i, words = todo.pop()
+        here = states[at]
+        here.visits, here.stops = len(words), sum(len(w) == i for w in words)
+        following: dict[str, list[str]] = {}
+        for w in words:
+            if len(w) > i:
+                following.setdefault(w[i], []).append(w)
+        rest = []
+        for c, group in sorted(following.items()):
+            if len(group) >= max(LEAST_SEEN, LITERAL * len(words)) or (c == "." and len(group) > 1):
+                states.append(State())
+                here.literal[c] = [len(states) - 1, len(group)]
+                todo.append((len(states) - 1, i + 1, group))
+            else:
+                rest += group
+                here.types[_TYPE.get(c, "e")] = here.types.get(_TYPE.get(c, "e"), 0) + len(group)
+        if rest:
+            states.append(State())
+            here.others = len(states) - 1
+            todo.append((len(states) - 1, i + 1, rest))
+    return states
 
 
 def infer(examples: Iterable[str], alpha: float = 0.05) -> Automaton:
-    """Fold the prefix tree of the examples into a probabilistic automaton."""
-    children: list[dict[str, int]] = [{}]
-    visits, stops = [0], [0]
-    for word in examples:
-        at = 0
-        visits[0] += 1
-        for s in symbols(word):
-            nxt = children[at].get(s)
-            if nxt is None:
-                nxt = len(children)
-                children.append({})
-                visits.append(0)
-                stops.append(0)
-                children[at][s] = nxt
-            at = nxt
-            visits[at] += 1
-        stops[at] += 1
+    """Fold the prefix tree of the examples into a probabilistic automaton, states in red-blue order."""
+    examples = list(examples)
+    states = prefix_tree(examples)
     bound = math.sqrt(0.5 * math.log(2 / alpha))
 
     def differs(k1, n1, k2, n2):
         return n1 and n2 and abs(k1 / n1 - k2 / n2) > bound * (1 / math.sqrt(n1) + 1 / math.sqrt(n2))
 
-    def flow(node, s):
-        """Visits that leave by a symbol; folded arcs keep their own count."""
-        return counts[node].get(s, 0)
-
-    counts = [{s: visits[c] for s, c in kids.items()} for kids in children]
+    def shared(x: State, y: State) -> list[tuple[int, int]]:
+        pairs = [(x.literal[c][0], y.literal[c][0]) for c in x.literal.keys() & y.literal.keys()]
+        return pairs + ([(x.others, y.others)] if x.others is not None and y.others is not None else [])
 
     def compatible(a: int, b: int) -> bool:
-        todo = [(a, b)]
+        todo, seen = [(a, b)], set()
         while todo:
-            x, y = todo.pop()
-            if differs(stops[x], visits[x], stops[y], visits[y]):
+            pair = todo.pop()
+            if pair in seen:
+                continue
+            seen.add(pair)
+            x, y = states[pair[0]], states[pair[1]]
+            if differs(x.stops, x.visits, y.stops, y.visits):
+                return False
+            if any(differs(x.literal.get(c, (0, 0))[1], x.visits, y.literal.get(c, (0, 0))[1], y.visits) for c in x.literal.keys() | y.literal.keys()):
                 return False
-            for s in children[x].keys() | children[y].keys():
-                if differs(flow(x, s), visits[x], flow(y, s), visits[y]):
-                    return False
-            todo += [(children[x][s], children[y][s]) for s in children[x].keys() & children[y].keys()]
+            if any(differs(x.types.get(t, 0), x.visits, y.types.get(t, 0), y.visits) for t in x.types.keys() | y.types.keys()):
+                return False
+            todo += shared(x, y)
         return True
 
     def fold(a: int, b: int) -> None:
-        todo = [(a, b)]
+        todo, seen = [(a, b)], set()
         while todo:
-            x, y = todo.pop()
-            if x == y:
+            pair = todo.pop()
+            if pair[0] == pair[1] or pair in seen:
                 continue
-            visits[x] += visits[y]
-            stops[x] += stops[y]
-            for s, c in list(children[y].items()):
-                counts[x][s] = counts[x].get(s, 0) + counts[y][s]
-                if s in children[x]:
-                    todo.append((children[x][s], c))
-                else:
-                    children[x][s] = c
-
-    red, fringe = [0], [(0, s) for s in sorted(children[0])]
+            seen.add(pair)
+            x, y = states[pair[0]], states[pair[1]]
+            todo += shared(x, y)
+            x.visits, x.stops = x.visits + y.visits, x.stops + y.stops
+            for t, n in y.types.items():
+                x.types[t] = x.types.get(t, 0) + n
+            for c, (to, n) in y.literal.items():
+                x.literal.setdefault(c, [to, 0])[1] += n
+            if x.others is None:
+                x.others = y.others
+
+    def arcs(x: State) -> list[int]:
+        return [to for to, _ in x.literal.values()] + ([x.others] if x.others is not None else [])
+
+    def redirect(parent: State, old: int, new: int) -> None:
+        for arc in parent.literal.values():
+            arc[0] = new if arc[0] == old else arc[0]
+        parent.others = new if parent.others == old else parent.others
+
+    red, fringe = [0], [(0, to) for to in arcs(states[0])]
     while fringe:
-        fringe.sort(key=lambda e: -counts[e[0]][e[1]])
-        parent, s = fringe.pop(0)
-        blue = children[parent][s]
-        if blue in red:
-            continue
+        fringe.sort(key=lambda e: (-states[e[1]].visits, e))
+        parent, blue = fringe[0]
         for r in red:
             if r and compatible(r, blue):  # the start keeps its own literal arcs
-                children[parent][s] = r
+                redirect(states[parent], blue, r)
                 fold(r, blue)
                 break
         else:
             red.append(blue)
-        fringe = [(r, t) for r in red for t in sorted(children[r]) if children[r][t] not in red]
+        known = set(red)
+        fringe = [(r, to) for r in red for to in arcs(states[r]) if to not in known]
     number = {r: i for i, r in enumerate(red)}
-    arcs, ends, unseen = [], [], []
+    literal, others, ends = [], [], []
     for r in red:
-        total = sum(counts[r].values()) + stops[r]
-        arcs.append({s: (number[c], math.log(counts[r][s] / total)) for s, c in children[r].items()})
-        ends.append(math.log(stops[r] / total) if stops[r] else -math.inf)
-        # Literals seen once tell how many were never drawn; a fixed prefix has none.
-        told = {s: n for s, n in counts[r].items() if s[0] == "=" and len(s) > 1}
-        once, rest = sum(n == 1 for n in told.values()), len(_LITERALS - {s[1:] for s in told})
-        to = max(told, key=lambda s: (told[s], s), default=None)
-        unseen.append((number[children[r][to]], math.log(once / total / rest)) if once and rest else None)
-    return Automaton(arcs, ends, unseen)
+        x = states[r]
+        n = sum(k for _, k in x.literal.values()) + sum(x.types.values()) + x.stops
+        literal.append({c: (number[to], math.log(k / n)) for c, (to, k) in x.literal.items()})
+        spread, told = sum(x.types.values()), {}
+        if x.others is not None and spread:
+            # a type that was not seen keeps half a visit
+            told = {t: (number[x.others], math.log((x.types.get(t, 0) + 0.5) / (spread + 0.5 * len(_TYPES)) * spread / n)) for t in _TYPES}
+        others.append(told)
+        ends.append(math.log(x.stops / n) if x.stops else -math.inf)
+    seen = Counter("".join(examples))
+    within = {c: math.log((seen[c] + 1) / (sum(seen[o] for o in chars) + len(chars))) for chars in _TYPES.values() for c in chars}
+    return Automaton(literal, others, ends, within)
 
 
 def labelled_formats(per_format: int = 150, seed: int = 7) -> dict[str, list[str]]:
@@ -201,6 +228,9 @@ def labelled_formats(per_format: int = 150, seed: int = 7) -> dict[str, list[str
     draw = lambda alphabet, n: "".join(r.choice(alphabet) for _ in range(n))
     alnum, b64 = string.ascii_letters + string.digits, string.ascii_letters + string.digits + "+/"
     low, dig = string.ascii_lowercase, string.digits
+    #: Words that identifiers are made of.
+    common = "get set is has user name file index value count list item node key data page view model table config parse build update read write open close first last next size type group order status message".split()
+    word = lambda: r.choice(common)
     some = lambda make: [make() for _ in range(per_format)]
     return {
         "cloud_id": some(lambda: r.choice(("AKIA", "ASIA")) + draw(string.ascii_uppercase + "234567", 16)),
@@ -217,7 +247,10 @@ def labelled_formats(per_format: int = 150, seed: int = 7) -> dict[str, list[str
         + some(lambda: f"{draw(low, r.randint(3, 9))}{r.randint(0, 99)}.{draw(low, r.randint(5, 9))}.{r.choice(('com', 'org', 'net'))}")
         + some(lambda: "/".join(draw(low, r.randint(3, 8)) for _ in range(4)) + f"/{r.randint(1, 2030)}.html")
         + some(lambda: f"{r.randint(1990, 2030)}-{r.randint(10, 12)}-{r.randint(10, 28)}-{draw(low, r.randint(5, 20))}")
-        + some(lambda: f"{draw(low, 6)}_{draw(low, 7)}_{r.randint(0, 9999)}"),
+        + some(lambda: f"{draw(low, 6)}_{draw(low, 7)}_{r.randint(0, 9999)}")
+        + some(lambda: "".join(word().capitalize() if r.random() < 0.8 else f"{word()}{r.randint(0, 99)}" for _ in range(r.randint(3, 9))).ljust(16, "x"))
+        + some(lambda: "-".join(word() for _ in range(r.randint(3, 9))).ljust(16, "x"))
+        + some(lambda: "-".join(draw("0123456789abcdef", n) for n in (8, 4, 4, 4, 12))),
     }
 
 
@@ -227,8 +260,6 @@ def learn(labelled: dict[str, list[str]]) -> dict[str, Automaton]:
 
 def format_of(word: str, models: dict[str, Automaton], least: float = 0.5) -> tuple[str, float] | None:
     """The likeliest format and its mean log-ratio over the background, if that is at least ``least``."""
-    if not any(c.isdigit() for c in word) or not any(c.isalpha() for c in word):
-        return None
     best = max(((m.likelihood(word), k) for k, m in models.items() if k != "none"), default=(-math.inf, ""))
     if best[0] == -math.inf:
         return None
@@ -245,7 +276,7 @@ def credential_end(text: str, ends: list[int], models: dict[str, Automaton], lea
                 best[end] = max(value, best.get(end, -math.inf))
     for end in sorted(best, reverse=True):
         word = text[:end]
-        if any(c.isdigit() for c in word) and any(c.isalpha() for c in word) and (best[end] - models["none"].likelihood(word, floor=math.log(1e-3))) / end >= least:
+        if (best[end] - models["none"].likelihood(word, floor=math.log(1e-3))) / end >= least:
             return end
     return None
 
@@ -255,8 +286,6 @@ def all_spans(text: str, models: dict[str, Automaton]) -> list[tuple[int, int, s
     credential and overlaps no base span. A stretch begins with a run or after a separator in it, and
     ends with the run or before a separator; the first beginning counts, and its last end."""
     base = base_spans(text)
-    if not any(c in text for c in "0123456789"):
-        return base
     more = []
     for m in _RUN.finditer(text):
         a, b = m.span()

@@ -354,3 +354,27 @@ def test_pipeline_on_a_small_corpus(spark, tmp_path):
     spark.createDataFrame([(0, item)], "item_id long, text string").write.parquet(str(tmp_path / "benchmark.parquet"))
     pieces = corpus_pipeline.run(spark, str(tmp_path)).select("doc_id").distinct()
     assert {r.doc_id for r in pieces.collect()} == set(range(8))
+
+
+def test_automata_keep_formats_apart():
+    models = secret_scans.learn(secret_scans.labelled_formats())
+    fresh = secret_scans.labelled_formats(200, seed=77)
+    share = lambda ws: sum(secret_scans.format_of(w, models) is not None for w in ws) / len(ws)
+    assert all(share(ws) >= 0.95 for k, ws in fresh.items() if k != "none") and share(fresh["none"]) <= 0.01
+    assert share([w[:20] for w in fresh["forge"]]) <= 0.01 and share([w + "abc12" for w in fresh["forge"]]) <= 0.01
+    assert share(["zQ9" + w[5:] for w in fresh["payment"]]) <= 0.01
+    rng = random.Random(3)
+    names = "alpha account session handler request response buffer stream matrix widget cursor object engine vector client server thread socket".split()
+    camel = ["".join(w.capitalize() for w in rng.choices(names, k=rng.randint(3, 6))) + f"{rng.randint(0, 9)}v{rng.randint(1, 9)}" for _ in range(200)]
+    assert share(camel) <= 0.01 and share(["-".join(rng.choices(names, k=4)) for _ in range(200)]) <= 0.01
+
+
+def test_base_spans_against_a_plain_scan():
+    rng = random.Random(17)
+    bits = ["password", "API_KEY", "apikey", "token", "=", ":", " ", "'", '"', "abcdef", "x" * 5, "AKIA", "Q" * 16, "0af" * 8, "0AF" * 8, "é", "\n", "secret: ", "."]
+    for _ in range(300):
+        t = "".join(rng.choices(bits, k=rng.randint(0, 30)))
+        want = [(m.start(), m.end(), "assign") for m in re.finditer(r"""(password|passwd|secret|token|api_?key)["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)""", t, re.I | re.A) if len(m[2]) >= 6]
+        want += [(m.start(), m.end(), "access") for m in re.finditer("AKIA[A-Z0-9]+", t) if m.end() - m.start() >= 20]
+        want += [(m.start(), m.end(), "hex") for m in re.finditer("[0-9a-f]+", t) if m.end() - m.start() >= 24]
+        assert secret_scans.base_spans(t) == sorted(want, key=lambda x: (x[0], secret_scans.KINDS.index(x[2])))
