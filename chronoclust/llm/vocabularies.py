@@ -20,9 +20,25 @@ _NUMBER = "0-9²³¹¼-¾"
 _PLAIN = re.compile("[\n\t\x20-\x7e¡-¬®-ÿ]*").fullmatch
 #: The two pre-tokenizer patterns of the vocabulary files, over the plain code points.
 _BYTE_LEVEL = re.compile(rf"'s|'t|'re|'ve|'m|'ll|'d| ?[{_LETTER}]+| ?[{_NUMBER}]+| ?[^\s{_LETTER}{_NUMBER}]+|\s+(?!\S)|\s+")
+_WORD_PATTERN = r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"
 _WORD_LEVEL = re.compile(rf"'s|'t|'re|'ve|'m|'ll|'d|[{_LETTER}]+|[{_NUMBER}]|[^\s{_LETTER}{_NUMBER}]+")
 
 
+def _is_byte_level(kind: dict) -> bool:
+    """Byte-level words without normalisation, merged by rank: the layout that :data:`_BYTE_LEVEL` cuts."""
+    cutter, model = kind["pre_tokenizer"] or {}, kind["model"]
+    same = cutter.get("type") == "ByteLevel" and not cutter.get("add_prefix_space") and cutter.get("use_regex", True)
+    ranked = model.get("type") == "BPE" and not any(model.get(o) for o in ("dropout", "ignore_merges", "byte_fallback", "continuing_subword_prefix", "end_of_word_suffix"))
+    return bool(same and ranked and kind["normalizer"] is None and not any(t[o] for t in kind["added_tokens"] for o in ("lstrip", "rstrip", "single_word", "normalized")))
+
+
+def _is_word_level(kind: dict) -> bool:
+    """Lower-cased words cut by the pattern that :data:`_WORD_LEVEL` is written after, then bytes."""
+    steps = (kind["pre_tokenizer"] or {}).get("pretokenizers", [])
+    split = [s for s in steps if s.get("type") == "Split"]
+    return "Lowercase" in str(kind["normalizer"]) and len(split) == 1 and split[0]["pattern"].get("Regex") == _WORD_PATTERN and bool(kind["model"].get("end_of_word_suffix"))
+
+
 class Encoder:
     """``pieces(text)``: pre-tokens of a plain text or None; ``ids``: remembered ids of a pre-token."""
 
@@ -32,9 +48,13 @@ class Encoder:
         from tokenizers import Tokenizer
 
         self.library = Tokenizer.from_file(path)
-        kind = json.load(open(path))
+        with open(path) as f:
+            kind = json.load(f)
         self.lower = "Lowercase" in str(kind["normalizer"])
-        self._cut = (_WORD_LEVEL if self.lower else _BYTE_LEVEL).findall
+        self.byte_level = _is_byte_level(kind)
+        #: The pattern of plain texts; a file that is laid out otherwise has none, and the library does all.
+        self._cut = _BYTE_LEVEL.findall if self.byte_level else _WORD_LEVEL.findall if _is_word_level(kind) else None
+        self.special = sorted((t["content"] for t in kind["added_tokens"]), key=len, reverse=True)
         self._most, self.ids, self.counts = most, {}, {}
         vocabulary = self.library.get_vocab()
         suffix = kind["model"].get("end_of_word_suffix")
@@ -44,7 +64,7 @@ class Encoder:
         self._final[[i for w, i in vocabulary.items() if suffix and w.endswith(suffix)]] = True
 
     def pieces(self, text: str) -> list[str] | None:
-        if "<|" in text or not _PLAIN(text):
+        if self._cut is None or "<|" in text or not _PLAIN(text):
             return None
         return self._cut(text.lower() if self.lower else text)
 

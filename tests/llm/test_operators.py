@@ -45,6 +45,26 @@ def test_tokens_at_every_prefix():
             assert len(enc.encode(t[:80][:cut])) <= budget
 
 
+def test_tokens_at_every_prefix_of_many_texts():
+    enc = Encoder(str(_tokenizer_assets.path("byte_bpe_50k.json")))
+    rng = random.Random(41)
+    bits = ["don't", "we're", "they'll", "I've", "'r", " ", "  ", "\n", "\n\n ", "\t", "Zürich", "naïve", "日本", "語", "\u3000", "\xa0", "<|endoftext|>", "<|end", "12345", "½", "!!", "'", "é", "\x1c", "\x85", "🙂", "ab", "tion", "Ω", "x" * 9]
+    for _ in range(150):
+        t = "".join(rng.choices(bits, k=rng.randint(1, 14)))
+        table_ = token_counts.PrefixTable(t, enc)
+        want = [len(enc.encode(t[:p])) for p in range(len(t) + 1)]
+        assert table_.counts.tolist() == want, t
+        for budget in (0, 2, 7):
+            assert table_.longest(budget) == max(p for p, n in enumerate(want) if n <= budget)
+    assert token_counts.PrefixTable("y" * 3000, enc).total == len(enc.encode("y" * 3000))
+
+
+def test_another_layout_has_no_prefix_table(spark):
+    other = Encoder(str(_tokenizer_assets.path("word_bpe_49k.json")))
+    with pytest.raises(ValueError):
+        token_counts.PrefixTable("a", other)
+
+
 def test_token_counts_query_rows(spark, texts):
     path = str(_tokenizer_assets.path("byte_bpe_50k.json"))
     enc = Encoder(path)
