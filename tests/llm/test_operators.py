@@ -364,6 +364,20 @@ def test_pipeline_quality_judges_rows(spark):
     assert sorted(((r.doc_id or -1), r.text) for r in got) == sorted([(-1, clean[0]), (1, clean[1]), (2, clean[2])])
 
 
+def test_pipeline_stages_on_odd_rows(spark, tmp_path):
+    corpus_pipeline = pytest.importorskip("corpus_pipeline")
+    rng = random.Random(14)
+    a, b, c, item = words(rng, 90), words(rng, 90), words(rng, 90), words(rng, 20)
+    spark.createDataFrame([(0, item), (1, None)], "item_id long, text string").write.parquet(str(tmp_path / "benchmark.parquet"))
+    docs = spark.createDataFrame([(i, t, None, s, None) for i, t, s in [(None, a, "x"), (1, a, None), (1, a, "x"), (2, a, "x"), (3, f"{b} {item}", "y"), (3, c, "y"), (None, f"{c} {item}", "y"), (4, None, "x"), (5, "", "x")]], "doc_id long, text string, lang string, source string, n_chars long")
+    told = lambda df: sorted((r.doc_id or -1, r.text or "") for r in df.collect())
+    assert told(corpus_pipeline.quality(spark, docs, str(tmp_path))) == sorted([(-1, a), (1, a), (1, a), (2, a), (3, f"{b} {item}"), (3, c), (-1, f"{c} {item}")])
+    assert told(corpus_pipeline.near_dedup(spark, docs, str(tmp_path))) == sorted([(-1, a), (1, a), (1, a), (3, f"{b} {item}"), (3, c), (-1, f"{c} {item}"), (4, ""), (5, "")])
+    assert told(corpus_pipeline.decontaminate(spark, docs, str(tmp_path))) == sorted([(-1, a), (1, a), (1, a), (2, a), (3, c), (4, ""), (5, "")])
+    for _, stage in corpus_pipeline.STAGES:
+        assert stage(spark, docs.where("false"), str(tmp_path)).count() == 0
+
+
 def test_pipeline_on_a_small_corpus(spark, tmp_path):
     corpus_pipeline = pytest.importorskip("corpus_pipeline")
     rng = random.Random(12)
