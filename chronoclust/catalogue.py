@@ -15,8 +15,9 @@ from .plans.durable import cut, shared_folder
 from .sources import posts as src
 from .streaming import online
 
-#: Smallest document frequency of the pair and score queries, and of the cluster queries.
-PAIR_DF, CLUSTER_DF, RHO = 15, 5, 0.7
+#: Smallest document frequency, correlation of pruned graphs as published, and that of the cluster queries with a statement
+#: (blocks by their definition are too slow in SQL on the graphs of weaker correlations: see the ``q_week`` queries).
+MIN_DF, MIN_RHO, RHO = 5, 0.2, 0.7
 
 
 def _docs(spark, d):
@@ -24,10 +25,10 @@ def _docs(spark, d):
 
 
 def _words(posts, min_len=4):
-    return cooccur.presence(text.tokenize(posts, "text", "[a-z]+", min_len))
+    return cooccur.presence(text.tokenize(posts, "text", r"\p{L}+", min_len))
 
 
-def _scored(spark, d, min_df=PAIR_DF, **o):
+def _scored(spark, d, min_df=MIN_DF, **o):
     posts = _docs(spark, d)
     return pipeline.from_presence(_words(posts), cooccur.totals(posts), min_df, **o)
 
@@ -36,8 +37,10 @@ def _rounded(df, *cols):
     return df.select(*[F.round(c, 6).alias(c) if c in ("chi2", "rho", "score") else F.col(c) for c in cols])
 
 
-def _edges(spark, d):
-    return cut(association.prune(_scored(spark, d, CLUSTER_DF), 3.84, RHO))
+def _edges(spark, d, min_rho=RHO):
+    """Pruned graphs of every interval of every language."""
+    posts = src.posts_from_documents(spark, d, 7, "language")
+    return cut(association.prune(pipeline.from_presence(_words(posts), cooccur.totals(posts), MIN_DF), 3.84, min_rho))
 
 
 def _clusters(spark, d, mode="blocks"):
@@ -65,16 +68,16 @@ def q_tokens_en(spark, d):
 
 
 def q_stopwords(spark, d):
-    words = text.remove_stopwords(text.tokenize(_docs(spark, d), "text", "[a-z]+", 2), ("en",))
+    words = text.remove_stopwords(text.tokenize(_docs(spark, d), "text", r"\p{L}+", 2), ("en",))
     return cooccur.presence(words).groupBy("interval_id").agg(F.count("*").alias("occurrences"))
 
 
 def q_light_stem(spark, d):
-    return cooccur.doc_freq(text.stem(_words(_docs(spark, d)), "light"), PAIR_DF)
+    return cooccur.doc_freq(text.stem(_words(_docs(spark, d)), "light"), MIN_DF)
 
 
 def q_porter_stem(spark, d):
-    return cooccur.doc_freq(text.stem(_words(_docs(spark, d)), "porter"), PAIR_DF)
+    return cooccur.doc_freq(text.stem(_words(_docs(spark, d)), "porter"), MIN_DF)
 
 
 def q_doc_freq(spark, d):
@@ -94,19 +97,19 @@ def q_estimate_pairs(spark, d):
 
 
 def q_pairs_emit(spark, d):
-    return cooccur.pairs(_words(_docs(spark, d)), "emit", PAIR_DF)
+    return cooccur.pairs(_words(_docs(spark, d)), "emit", MIN_DF)
 
 
 def q_pairs_join(spark, d):
-    return cooccur.pairs(_words(_docs(spark, d)), "join", PAIR_DF)
+    return cooccur.pairs(_words(_docs(spark, d)), "join", MIN_DF)
 
 
 def q_pairs_diagonal(spark, d):
-    return cooccur.pairs(_words(_docs(spark, d)), "emit", PAIR_DF, include_diagonal=True)
+    return cooccur.pairs(_words(_docs(spark, d)), "emit", MIN_DF, include_diagonal=True)
 
 
 def q_pairs_band(spark, d):
-    return _rounded(association.prune(_scored(spark, d, strategy="band", min_rho_band=0.4), None, 0.4), *SCORE)
+    return _rounded(association.prune(_scored(spark, d, strategy="band", min_rho_band=MIN_RHO), None, MIN_RHO), *SCORE)
 
 
 def q_chi2_cells(spark, d):
@@ -136,15 +139,15 @@ def q_prune_chi2(spark, d):
 
 
 def q_prune_rho(spark, d):
-    return _rounded(association.prune(_scored(spark, d), None, 0.4), *SCORE)
+    return _rounded(association.prune(_scored(spark, d), None, MIN_RHO), *SCORE)
 
 
 def q_prune_both(spark, d):
-    return _rounded(association.prune(_scored(spark, d), 3.84, 0.4), *SCORE)
+    return _rounded(association.prune(_scored(spark, d), 3.84, MIN_RHO), *SCORE)
 
 
 def q_prune_fused(spark, d):
-    return _rounded(association.fused_filter(_scored(spark, d), 3.84, 0.4), *SCORE)
+    return _rounded(association.fused_filter(_scored(spark, d), 3.84, MIN_RHO), *SCORE)
 
 
 def q_rho_sweep(spark, d):
@@ -152,11 +155,11 @@ def q_rho_sweep(spark, d):
 
 
 def q_graph_size(spark, d):
-    return association.graph_size(association.prune(_scored(spark, d), 3.84, 0.4)).where("interval_id is not null")
+    return association.graph_size(association.prune(_scored(spark, d), 3.84, MIN_RHO)).where("interval_id is not null")
 
 
 def q_graph_size_rollup(spark, d):
-    return association.graph_size(association.prune(_scored(spark, d), 3.84, 0.4))
+    return association.graph_size(association.prune(_scored(spark, d), 3.84, MIN_RHO))
 
 
 def q_components(spark, d):
@@ -179,6 +182,30 @@ def _cluster_query(mode):
     return lambda spark, d: _named(_clusters(spark, d, mode))
 
 
+def _week(min_rho):
+    """The whole chain of one week: clusters of every day and language, and the five heaviest full-week stories."""
+
+    def run(spark, d):
+        clusters = pipeline.clusters_by_interval(src.posts_from_documents(spark, d, 7, "language"), min_rho, mode="blocks", min_len=4, min_df=MIN_DF)
+        found = clusters.groupBy("interval_id").agg(F.count("*").alias("clusters"), F.max(F.size("keywords")).alias("largest"))
+        return found
+
+    return run
+
+
+def _week_stories(min_rho, gap):
+    def run(spark, d):
+        clusters = pipeline.clusters_by_interval(src.posts_from_documents(spark, d, 7, "language"), min_rho, mode="blocks", min_len=4, min_df=MIN_DF)
+        return paths.flat(pipeline.stories(clusters, 6, 5, gap=gap))
+
+    return run
+
+
+def q_event_intervals(spark, d):
+    posts = text.assign_intervals(src.table(spark, d, "events"), "ts", 5 * 86400, "2024-01-01")
+    return posts.groupBy("interval_id").agg(F.count("*").alias("n"))
+
+
 def q_refine_rho(spark, d):
     edges = _edges(spark, d)
     top = edges.groupBy("u").agg(F.count("*").alias("c")).orderBy(F.desc("c"), "u").first()
@@ -302,11 +329,17 @@ def q_stream_sessions(spark, d):
 
 
 def q_vector_affinity(spark, d):
-    g = affinity.vector_affinity(src.table(spark, d, "embeddings"), 5, 1, -2.0)
-    return g.select("src_itv", "src", "dst_itv", "dst", "len")
+    g = affinity.vector_affinity(src.table(spark, d, "embeddings"), 5, 1, 0.1)
+    return g.select("src_itv", "src", "dst_itv", "dst", "len", F.round(F.col("w") / 1e9, 5).alias("cosine"))
 
 
-QUERIES = {f.__name__: f for f in (q_tokens_en, q_stopwords, q_light_stem, q_porter_stem, q_doc_freq, q_totals, q_keyword_burst, q_estimate_pairs, q_pairs_emit, q_pairs_join, q_pairs_diagonal, q_pairs_band, q_chi2_cells, q_chi2_closed, q_chi2_levels, q_rho, q_rho_moments, q_prune_chi2, q_prune_rho, q_prune_both, q_prune_fused, q_rho_sweep, q_graph_size, q_graph_size_rollup, q_components, q_blocks, q_blocks_distributed, q_cut_vertices, q_refine_rho, q_refine_cluster, q_track, q_graph_lineitem, q_children, q_parents, q_edge_lists, q_dfs_counters, q_norm_top1_reduced, q_stories, q_gap_stories, q_story_count, q_story_drift, q_pages_keywords, q_calibration, q_stream_daily_pairs, q_stream_sessions, q_vector_affinity)} | {
+QUERIES = {f.__name__: f for f in (q_tokens_en, q_stopwords, q_light_stem, q_porter_stem, q_doc_freq, q_totals, q_keyword_burst, q_estimate_pairs, q_pairs_emit, q_pairs_join, q_pairs_diagonal, q_pairs_band, q_chi2_cells, q_chi2_closed, q_chi2_levels, q_rho, q_rho_moments, q_prune_chi2, q_prune_rho, q_prune_both, q_prune_fused, q_rho_sweep, q_graph_size, q_graph_size_rollup, q_components, q_blocks, q_blocks_distributed, q_cut_vertices, q_event_intervals, q_refine_rho, q_refine_cluster, q_track, q_graph_lineitem, q_children, q_parents, q_edge_lists, q_dfs_counters, q_norm_top1_reduced, q_stories, q_gap_stories, q_story_count, q_story_drift, q_pages_keywords, q_calibration, q_stream_daily_pairs, q_stream_sessions, q_vector_affinity)} | {
+    "q_week_rho02": _week(0.2),
+    "q_week_rho05": _week(0.5),
+    "q_week_rho07": _week(0.7),
+    "q_week_stories_rho02": _week_stories(0.2, 0),
+    "q_week_stories_g0": _week_stories(RHO, 0),
+    "q_week_stories_g2": _week_stories(RHO, 2),
     "q_clusters_blocks": _cluster_query("blocks"),
     "q_clusters_trees": _cluster_query("blocks_and_trees"),
     "q_clusters_bridges": _cluster_query("blocks_and_bridges"),
@@ -363,15 +396,15 @@ def queries() -> dict:
 
 def oracle_sql() -> dict[str, str]:
     doc, line = f"{sql.posts()}, {sql.tokens()}", sql.layered(40, 7, 1, 2)
-    sc = sql.doc_scores(PAIR_DF)
-    graph = f"WITH RECURSIVE {sql.edges(RHO, CLUSTER_DF)}, {sql.BLOCKS}"
+    sc = sql.doc_scores(MIN_DF)
+    graph = f"WITH RECURSIVE {sql.edges(RHO, MIN_DF)}, {sql.BLOCKS}"
     clustered = f"{graph}, {sql.BLOCK_CLUSTERS}"
     score = "interval_id, u, v, co, round(chi2, 6) AS chi2, round(rho, 6) AS rho"
     stop = ", ".join(f"'{w}'" for w in text.STOP_WORDS["en"])
     out = {
         "q_tokens_en": f"WITH {doc} SELECT interval_id, count(DISTINCT keyword) AS keywords, count(*) AS occurrences FROM tok GROUP BY 1",
         "q_stopwords": f"WITH {sql.posts()}, {sql.tokens(2, stop)} SELECT interval_id, count(*) AS occurrences FROM tok GROUP BY 1",
-        "q_light_stem": f"WITH {doc}, st AS (SELECT DISTINCT interval_id, post_id, CASE WHEN length(keyword) <= 3 THEN keyword WHEN regexp_matches(keyword, '[^aeiou]ies$') THEN regexp_replace(keyword, 'ies$', 'y') WHEN keyword LIKE '%sses' THEN regexp_replace(keyword, 'es$', '') WHEN regexp_matches(keyword, '[^su]s$') THEN regexp_replace(keyword, 's$', '') ELSE keyword END AS keyword FROM tok) SELECT interval_id, keyword, count(*) AS df FROM st GROUP BY 1, 2 HAVING count(*) >= {PAIR_DF}",
+        "q_light_stem": f"WITH {doc}, st AS (SELECT DISTINCT interval_id, post_id, CASE WHEN length(keyword) <= 3 THEN keyword WHEN regexp_matches(keyword, '[^aeiou]ies$') THEN regexp_replace(keyword, 'ies$', 'y') WHEN keyword LIKE '%sses' THEN regexp_replace(keyword, 'es$', '') WHEN regexp_matches(keyword, '[^su]s$') THEN regexp_replace(keyword, 's$', '') ELSE keyword END AS keyword FROM tok) SELECT interval_id, keyword, count(*) AS df FROM st GROUP BY 1, 2 HAVING count(*) >= {MIN_DF}",
         "q_doc_freq": f"WITH {doc} SELECT interval_id, keyword, count(*) AS df FROM tok GROUP BY 1, 2",
         "q_totals": f"WITH {sql.posts()} SELECT interval_id, count(DISTINCT post_id) AS n FROM posts GROUP BY 1",
         "q_keyword_burst": f"WITH {doc}, f AS (SELECT interval_id, keyword, count(*) AS df FROM tok GROUP BY 1, 2) SELECT interval_id, keyword, df, round(df / avg(df) OVER (PARTITION BY keyword ORDER BY interval_id ROWS BETWEEN 3 PRECEDING AND 1 PRECEDING), 6) AS burst FROM f",
@@ -379,21 +412,23 @@ def oracle_sql() -> dict[str, str]:
         "q_pairs_emit": f"WITH {sc} SELECT interval_id, u, v, co FROM pr",
         "q_pairs_join": f"WITH {sc} SELECT interval_id, u, v, co FROM pr",
         "q_pairs_diagonal": f"WITH {sc} SELECT interval_id, u, v, co FROM pr UNION ALL SELECT interval_id, keyword, keyword, df FROM df",
-        "q_pairs_band": f"WITH {sc} SELECT {score} FROM sc WHERE rho > 0.4",
+        "q_pairs_band": f"WITH {sc} SELECT {score} FROM sc WHERE rho > {MIN_RHO}",
         "q_chi2_cells": f"WITH {sc} SELECT interval_id, u, v, co, round(chi2, 6) AS chi2 FROM sc",
         "q_chi2_closed": f"WITH {sc} SELECT interval_id, u, v, co, round(chi2, 6) AS chi2 FROM sc",
         "q_chi2_levels": f"WITH {sc} SELECT interval_id, count(*) FILTER (chi2 > 2.706) AS at_90, count(*) FILTER (chi2 > 3.841) AS at_95, count(*) FILTER (chi2 > 6.635) AS at_99 FROM sc GROUP BY 1",
         "q_rho": f"WITH {sc} SELECT interval_id, u, v, co, round(rho, 6) AS rho FROM sc",
         "q_rho_moments": f"WITH {sql.posts('benchmark')}, {sql.tokens()}, {sql.scored(5)} SELECT interval_id, u, v, round(rho, 6) AS rho FROM sc",
         "q_prune_chi2": f"WITH {sc} SELECT {score} FROM sc WHERE chi2 > 3.84",
-        "q_prune_rho": f"WITH {sc} SELECT {score} FROM sc WHERE rho > 0.4",
-        "q_prune_both": f"WITH {sc} SELECT {score} FROM sc WHERE chi2 > 3.84 AND rho > 0.4",
-        "q_prune_fused": f"WITH {sc} SELECT {score} FROM sc WHERE chi2 > 3.84 AND rho > 0.4",
+        "q_prune_rho": f"WITH {sc} SELECT {score} FROM sc WHERE rho > {MIN_RHO}",
+        "q_prune_both": f"WITH {sc} SELECT {score} FROM sc WHERE chi2 > 3.84 AND rho > {MIN_RHO}",
+        "q_prune_fused": f"WITH {sc} SELECT {score} FROM sc WHERE chi2 > 3.84 AND rho > {MIN_RHO}",
         "q_rho_sweep": f"WITH {sc} SELECT interval_id, " + ", ".join(f"count(*) FILTER (rho > {t / 100}) AS edges_{t}" for t in range(10, 90, 10)) + " FROM sc WHERE chi2 > 3.84 GROUP BY 1",
-        "q_components": f"WITH RECURSIVE {sql.edges(RHO, CLUSTER_DF)}, {sql.REACH.format(edges='e')} SELECT interval_id, keyword, component FROM comp",
+        "q_components": f"WITH RECURSIVE {sql.edges(RHO, MIN_DF)}, {sql.REACH.format(edges='e')} SELECT interval_id, keyword, component FROM comp",
         "q_blocks": f"{graph} SELECT interval_id, u, v, block_id FROM bl",
         "q_blocks_distributed": f"{graph} SELECT interval_id, u, v, block_id FROM bl",
         "q_cut_vertices": f"{graph} SELECT interval_id, keyword FROM (SELECT interval_id, block_id, unnest([u, v]) AS keyword FROM bl) GROUP BY 1, 2 HAVING count(DISTINCT block_id) > 1",
+        "q_event_intervals": "SELECT CAST(floor(epoch(ts - TIMESTAMP '2024-01-01') / 432000) AS INT) AS interval_id, count(*) AS n FROM events GROUP BY 1",
+        "q_week_rho07": f"{clustered} SELECT interval_id, count(*) AS clusters, CAST(max(len(ks)) AS INT) AS largest FROM c GROUP BY 1",
         "q_graph_lineitem": f"WITH {line} SELECT src_itv, src, dst_itv, dst, len, w FROM g",
         "q_children": f"WITH {line} SELECT src_itv, src, string_agg(dst_itv || ':' || dst, '|' ORDER BY w DESC, dst_itv, dst) AS children FROM g GROUP BY 1, 2",
         "q_parents": f"WITH {line} SELECT dst_itv, dst, string_agg(src_itv || ':' || src, '|' ORDER BY w DESC, src_itv, src) AS parents FROM g GROUP BY 1, 2",
@@ -409,17 +444,17 @@ def oracle_sql() -> dict[str, str]:
         "q_calibration": f"WITH {sql.EVENT_TAGS}, n AS (SELECT interval_id, count(DISTINCT post_id) AS n FROM posts GROUP BY 1), df AS (SELECT interval_id, keyword, count(*) AS df FROM tok GROUP BY 1, 2), c AS (SELECT x.interval_id, x.df AS du, y.df AS dv, n, (SELECT count(*) FROM tok a JOIN tok b USING (interval_id, post_id) WHERE a.interval_id = x.interval_id AND a.keyword = x.keyword AND b.keyword = y.keyword) AS co FROM df x JOIN df y ON x.interval_id = y.interval_id AND x.keyword < y.keyword JOIN n ON n.interval_id = x.interval_id) SELECT count(*) AS tests, count(*) FILTER (n * pow(CAST(n AS DOUBLE) * co - CAST(du AS DOUBLE) * dv, 2) / (CAST(du AS DOUBLE) * dv * (n - du) * (n - dv)) > 3.841) AS rejected FROM c WHERE least(du * dv, du * (n - dv), (n - du) * dv, (n - du) * (n - dv)) >= 5 * n AND du < n AND dv < n",
         "q_stream_daily_pairs": "SELECT strftime(date_trunc('day', ts), '%Y-%m-%d') AS day, event_type, count(*) AS n, round(sum(value), 4) AS total FROM events GROUP BY 1, 2",
         "q_stream_sessions": "WITH s AS (SELECT user_id, CASE WHEN ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts) < INTERVAL 6 HOUR THEN 0 ELSE 1 END AS fresh FROM events) SELECT user_id, CAST(sum(fresh) AS BIGINT) AS sessions, count(*) AS events FROM s GROUP BY 1",
-        "q_vector_affinity": "WITH c AS (SELECT DISTINCT CAST(vec_id % 5 + 1 AS INT) AS itv, CAST(label AS BIGINT) AS node FROM embeddings) SELECT a.itv AS src_itv, a.node AS src, b.itv AS dst_itv, b.node AS dst, b.itv - a.itv AS len FROM c a JOIN c b ON b.itv - a.itv BETWEEN 1 AND 2",
+        "q_vector_affinity": "WITH x AS (SELECT CAST(vec_id % 5 + 1 AS INT) AS itv, CAST(label AS BIGINT) AS node, unnest(embedding) AS v, generate_subscripts(embedding, 1) AS i FROM embeddings), c AS (SELECT itv, node, i, avg(v) AS v FROM x GROUP BY 1, 2, 3), n AS (SELECT itv, node, sqrt(sum(v * v)) AS size FROM c GROUP BY 1, 2), s AS (SELECT a.itv AS src_itv, a.node AS src, b.itv AS dst_itv, b.node AS dst, b.itv - a.itv AS len, sum(a.v * b.v) / (any_value(p.size) * any_value(q.size)) AS cosine FROM c a JOIN c b ON a.i = b.i AND b.itv - a.itv BETWEEN 1 AND 2 JOIN n p ON p.itv = a.itv AND p.node = a.node JOIN n q ON q.itv = b.itv AND q.node = b.node GROUP BY 1, 2, 3, 4, 5) SELECT src_itv, src, dst_itv, dst, len, round(cosine, 5) AS cosine FROM s WHERE cosine > 0.1",
         "q_clusters_blocks": f"{clustered} SELECT interval_id, cluster_id, array_to_string(ks, '|') AS keywords, CAST((SELECT count(*) FROM bl WHERE bl.interval_id = c.interval_id AND bl.block_id = c.name) AS INT) AS n_edges FROM c",
-        "q_refine_rho": f"WITH {sql.edges(RHO, CLUSTER_DF)}, top AS (SELECT u FROM e GROUP BY u ORDER BY count(*) DESC, u LIMIT 1), s AS (SELECT interval_id, v AS partner, rho FROM e WHERE u = (SELECT u FROM top) UNION ALL SELECT interval_id, u, rho FROM e WHERE v = (SELECT u FROM top)) SELECT interval_id, partner, round(rho, 6) AS rho, CAST(row_number() OVER (PARTITION BY interval_id ORDER BY rho DESC, partner) AS INT) AS rank FROM s QUALIFY row_number() OVER (PARTITION BY interval_id ORDER BY rho DESC, partner) <= 5",
-        "q_track": f"WITH {sql.edges(RHO, CLUSTER_DF)}, top AS (SELECT u FROM e GROUP BY u ORDER BY count(*) DESC, u LIMIT 1), s AS (SELECT interval_id, v AS partner, round(rho, 6) AS rho FROM e WHERE u = (SELECT u FROM top) UNION ALL SELECT interval_id, u, round(rho, 6) FROM e WHERE v = (SELECT u FROM top)) SELECT interval_id, partner, rho, round(rho - lag(rho) OVER (PARTITION BY partner ORDER BY interval_id), 6) AS change FROM s",
+        "q_refine_rho": f"WITH {sql.edges(RHO, MIN_DF)}, top AS (SELECT u FROM e GROUP BY u ORDER BY count(*) DESC, u LIMIT 1), s AS (SELECT interval_id, v AS partner, rho FROM e WHERE u = (SELECT u FROM top) UNION ALL SELECT interval_id, u, rho FROM e WHERE v = (SELECT u FROM top)) SELECT interval_id, partner, round(rho, 6) AS rho, CAST(row_number() OVER (PARTITION BY interval_id ORDER BY rho DESC, partner) AS INT) AS rank FROM s QUALIFY row_number() OVER (PARTITION BY interval_id ORDER BY rho DESC, partner) <= 5",
+        "q_track": f"WITH {sql.edges(RHO, MIN_DF)}, top AS (SELECT u FROM e GROUP BY u ORDER BY count(*) DESC, u LIMIT 1), s AS (SELECT interval_id, v AS partner, round(rho, 6) AS rho FROM e WHERE u = (SELECT u FROM top) UNION ALL SELECT interval_id, u, round(rho, 6) FROM e WHERE v = (SELECT u FROM top)) SELECT interval_id, partner, rho, round(rho - lag(rho) OVER (PARTITION BY partner ORDER BY interval_id), 6) AS change FROM s",
     }
     number = "c AS (SELECT interval_id, row_number() OVER (PARTITION BY interval_id ORDER BY ks) AS cluster_id, ks, n_edges FROM cl) SELECT interval_id, cluster_id, array_to_string(ks, '|') AS keywords, CAST(n_edges AS INT) AS n_edges FROM c"
     sets = "list_sort(list_distinct(flatten(list([u, v])))) AS ks, count(*) AS n_edges"
     out["q_clusters_bridges"] = f"{graph}, cl AS (SELECT interval_id, {sets} FROM bl GROUP BY interval_id, block_id), {number}"
     out["q_clusters_trees"] = f"{graph}, lone AS (SELECT interval_id, u, v FROM bl WHERE size = 1), {sql.REACH.format(edges='lone')}, cl AS (SELECT interval_id, {sets} FROM bl WHERE size > 1 GROUP BY interval_id, block_id UNION ALL SELECT lone.interval_id, {sets} FROM lone JOIN comp ON comp.interval_id = lone.interval_id AND comp.keyword = lone.u GROUP BY lone.interval_id, component), {number}"
-    out["q_clusters_connected"] = f"WITH RECURSIVE {sql.edges(RHO, CLUSTER_DF)}, {sql.REACH.format(edges='e')}, cl AS (SELECT e.interval_id, {sets} FROM e JOIN comp ON comp.interval_id = e.interval_id AND comp.keyword = e.u GROUP BY e.interval_id, component), {number}"
-    size = f"s AS (SELECT interval_id, u, v FROM sc WHERE chi2 > 3.84 AND rho > 0.4), z AS (SELECT interval_id, (SELECT count(DISTINCT k) FROM (SELECT u AS k FROM s x WHERE x.interval_id = s.interval_id UNION ALL SELECT v FROM s x WHERE x.interval_id = s.interval_id)) AS vertices, count(*) AS edges FROM s GROUP BY 1)"
+    out["q_clusters_connected"] = f"WITH RECURSIVE {sql.edges(RHO, MIN_DF)}, {sql.REACH.format(edges='e')}, cl AS (SELECT e.interval_id, {sets} FROM e JOIN comp ON comp.interval_id = e.interval_id AND comp.keyword = e.u GROUP BY e.interval_id, component), {number}"
+    size = f"s AS (SELECT interval_id, u, v FROM sc WHERE chi2 > 3.84 AND rho > {MIN_RHO}), z AS (SELECT interval_id, (SELECT count(DISTINCT k) FROM (SELECT u AS k FROM s x WHERE x.interval_id = s.interval_id UNION ALL SELECT v FROM s x WHERE x.interval_id = s.interval_id)) AS vertices, count(*) AS edges FROM s GROUP BY 1)"
     out["q_graph_size"] = f"WITH {sc}, {size} SELECT interval_id, CAST(vertices AS BIGINT) AS vertices, edges FROM z"
     out["q_graph_size_rollup"] = f"WITH {sc}, {size} SELECT interval_id, CAST(sum(vertices) AS BIGINT) AS vertices, CAST(sum(edges) AS BIGINT) AS edges FROM z GROUP BY ROLLUP (interval_id)"
     for name, theta, kind in (("q_affinity_intersect", 0.0, "intersect"), ("q_affinity_jaccard", 0.1, "jaccard"), ("q_affinity_nested", 0.1, "jaccard"), ("q_affinity_prefix", 0.1, "jaccard")):
@@ -428,6 +463,7 @@ def oracle_sql() -> dict[str, str]:
         out[f"q_cluster_graph_g{g}"] = f"{clustered}, {sql.cluster_edges(g)} SELECT src_itv, src, dst_itv, dst, dst_itv - src_itv AS len, greatest(CAST(round(score * 1000000000) AS BIGINT), 1) AS w FROM cg WHERE score > 0.1"
     story = lambda g: f"{clustered}, {sql.cluster_edges(g)}, g AS (SELECT src_itv + 1 AS src_itv, src, dst_itv + 1 AS dst_itv, dst, dst_itv - src_itv AS len, greatest(CAST(round(score * 1000000000) AS BIGINT), 1) AS w FROM cg WHERE score > 0.1)".removeprefix("WITH RECURSIVE ")
     out["q_stories"], out["q_gap_stories"] = sql.top_paths(story(1), 6, 5), sql.top_paths(story(2), 4, 5)
+    out["q_week_stories_g0"], out["q_week_stories_g2"] = sql.top_paths(story(0), 6, 5), sql.top_paths(story(2), 6, 5)
     out["q_story_count"] = f"WITH RECURSIVE {story(1)}, {sql.all_paths(6)} SELECT count(*) AS full_stories FROM p WHERE length = 6"
     for name, l, k in (("q_brute_full", 6, 5), ("q_brute_sub", 3, 5), ("q_level_full", 6, 5), ("q_level_sub_l2", 2, 5), ("q_level_sub_l3", 3, 5), ("q_level_sub_l4", 4, 5), ("q_level_blocks", 4, 5), ("q_level_lists", 4, 5), ("q_level_late", 4, 5), ("q_level_k25", 4, 25), ("q_dfs_full", 6, 5), ("q_dfs_sub", 3, 5), ("q_dfs_noprune", 4, 5), ("q_dfs_unsorted", 4, 5), ("q_dfs_bounded", 4, 5), ("q_ta_gap", 6, 5), ("q_online_replay", 4, 5), ("q_online_dfs", 4, 5)):
         out[name] = sql.top_paths(line, l, k)

@@ -27,7 +27,7 @@ def empty_intervals(posts: DataFrame) -> DataFrame:
     return ends.select(F.explode(F.sequence("a", "b")).alias("interval_id")).join(posts.select("interval_id").distinct(), "interval_id", "left_anti")
 
 
-def tokenize(df: DataFrame, text_col: str = "text", pattern: str = "[a-z]+", min_len: int = 1) -> DataFrame:
+def tokenize(df: DataFrame, text_col: str = "text", pattern: str = r"\p{L}+", min_len: int = 1) -> DataFrame:
     """Add ``tokens``: matches of ``pattern`` in the lower-cased text with at least ``min_len`` letters."""
     found = F.regexp_extract_all(F.lower(F.coalesce(F.col(text_col), F.lit(""))), F.lit(pattern), 0)
     return df.withColumn("tokens", F.filter(found, lambda t: F.length(t) >= min_len))

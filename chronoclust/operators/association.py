@@ -79,7 +79,6 @@ def rho_sweep(scored: DataFrame, grid: tuple[float, ...] = (0.1, 0.2, 0.3, 0.4,
 
 def graph_size(assoc: DataFrame) -> DataFrame:
     """(interval_id, vertices, edges); a null interval holds the totals over all intervals."""
-    ends = assoc.select("interval_id", F.explode(F.array("u", "v")).alias("k")).groupBy("interval_id").agg(F.count_distinct("k").alias("vertices"))
-    edges = assoc.groupBy("interval_id").agg(F.count("*").alias("edges"))
-    both = edges.join(ends, "interval_id")
+    ends = assoc.select("interval_id", F.explode(F.array("u", "v")).alias("k")).groupBy("interval_id", "k").agg(F.count("*").alias("degree"))
+    both = ends.groupBy("interval_id").agg(F.count("*").alias("vertices"), F.expr("sum(degree) div 2").alias("edges"))
     return both.rollup("interval_id").agg(F.sum("vertices").alias("vertices"), F.sum("edges").alias("edges"))

@@ -64,6 +64,11 @@ def last_interval(graph: DataFrame) -> int:
     return graph.agg(F.max("dst_itv").alias("m")).first().m or 1
 
 
+def intervals(graph: DataFrame) -> list[int]:
+    """Intervals in which an edge ends, ascending: as many as there are intervals, whatever the size of the graph."""
+    return sorted(r.dst_itv for r in graph.select("dst_itv").distinct().collect())
+
+
 def level_step(frontier: DataFrame, graph: DataFrame, i: int, k: int, shortest: int, longest: int, agg: str = "sum", prune_early: bool = True, blocks: int = 1) -> DataFrame:
     """Heaps of interval ``i`` from the heaps of the intervals before it: the k best per (node, length)."""
     into = graph.where(F.col("dst_itv") == i)
@@ -92,19 +97,23 @@ def level_heaps(graph: DataFrame, l: int, k: int, m: int | None = None, gap: int
     graph = cut(graph)
     m = m or last_interval(graph)
     gap = gap if gap is not None else (graph.agg(F.max("len").alias("x")).first().x or 1) - 1
-    kept: list[DataFrame] = []
-    for i in range(2, m + 1):
+    kept: dict[int, DataFrame] = {}
+    for i in intervals(graph):
         shortest = 1 if every_length else max(1, l - (m - i))
-        window = kept[-(gap + 1) :]
+        window = [kept[j] for j in range(i - gap - 1, i) if j in kept]
         frontier = functools.reduce(DataFrame.unionByName, window) if window else _no_heaps(graph)
-        kept.append(cut(level_step(frontier, graph, i, k, shortest, min(l, i - 1), **options)))
-    return functools.reduce(DataFrame.unionByName, kept) if kept else _no_heaps(graph)
+        kept[i] = cut(level_step(frontier, graph, i, k, shortest, min(l, i - 1), **options))
+    return functools.reduce(DataFrame.unionByName, kept.values()) if kept else _no_heaps(graph)
 
 
 def _no_heaps(graph: DataFrame) -> DataFrame:
     return graph.sparkSession.createDataFrame([], "itv int, node long, length int, rank int, w long, back array<struct<itv:int,node:long>>")
 
 
+def _no_paths(graph: DataFrame) -> DataFrame:
+    return graph.sparkSession.createDataFrame([], PATH)
+
+
 def answer(heaps: DataFrame, l: int, k: int) -> DataFrame:
     return ranked(heaps.where(F.col("length") == l).select("w", "length", F.reverse("back").alias("path")), k)
 
@@ -144,7 +153,7 @@ def top_level_late(graph: DataFrame, l: int, k: int) -> DataFrame:
         done = ended if done is None else done.unionByName(ended)
         up = heaps.select(F.col("itv").alias("prev_itv"), F.col("node").alias("prev_node"), F.col("length").alias("prev_length"), F.col("rank").alias("prev_rank"), F.col("prev_itv").alias("i2"), F.col("prev_node").alias("n2"), F.col("prev_length").alias("l2"), F.col("prev_rank").alias("r2"))
         state = state.where("prev_length > 0").join(up, ["prev_itv", "prev_node", "prev_length", "prev_rank"]).select("w", "length", "path", F.col("i2").alias("prev_itv"), F.col("n2").alias("prev_node"), F.col("l2").alias("prev_length"), F.col("r2").alias("prev_rank"))
-    return ranked(done, k)
+    return ranked(_no_paths(graph) if done is None else done, k)
 
 
 # --- depth first -------------------------------------------------------------------------------------
@@ -417,6 +426,8 @@ def by_stability(paths: DataFrame, k: int) -> DataFrame:
 def normalised_brute(graph: DataFrame, l_min: int, k: int) -> DataFrame:
     graph = cut(graph)
     m = last_interval(graph)
+    if m - 1 < l_min:
+        return by_stability(_no_paths(graph), k)
     every = functools.reduce(DataFrame.unionByName, [all_paths(graph, l) for l in range(l_min, m)])
     return by_stability(every, k)
 
@@ -473,17 +484,18 @@ def normalised_reduced(graph: DataFrame, l_min: int, k: int, backwards: bool = F
         out = [(n[-1][0], n[-1][1], n[-1][0] - n[0][0], sum(w), [{"itv": i, "node": v} for i, v in n], w) for n, w in rows]
         return pd.DataFrame(out, columns=["itv", "node", "length", "w", "nodes", "weights"])
 
-    kept, offered = None, None
+    reach = graph.agg(F.max("len").alias("x")).first().x or 1
+    kept, offered = [], _no_paths(graph)
     for i in range(2, m + 1):
         into = graph.where(F.col("dst_itv") == i)
         start = into.select(F.col("dst_itv").alias("itv"), F.col("dst").alias("node"), F.array(_node("src_itv", "src"), _node("dst_itv", "dst")).alias("nodes"), F.array("w").alias("weights"))
-        if kept is not None:
-            met = kept.select(F.col("itv").alias("src_itv"), F.col("node").alias("src"), "nodes", "weights").join(into, ["src_itv", "src"])
+        if kept:  # the last gap + 1 intervals; what ended before them is not read again
+            met = functools.reduce(DataFrame.unionByName, kept[-reach:]).select(F.col("itv").alias("src_itv"), F.col("node").alias("src"), "nodes", "weights").join(into, ["src_itv", "src"])
             start = start.unionByName(met.select(F.col("dst_itv").alias("itv"), F.col("dst").alias("node"), F.concat("nodes", F.array(_node("dst_itv", "dst"))).alias("nodes"), F.concat("weights", F.array("w")).alias("weights")))
         new = cut(start.groupBy("itv", "node").applyInPandas(reduced, schema))
-        kept = new if kept is None else cut(kept.unionByName(new))
+        kept.append(new)
         full = new.where(F.col("length") >= l_min).select("w", "length", F.col("nodes").alias("path"))
-        offered = full if offered is None else offered.unionByName(full)
+        offered = offered.unionByName(full)
     if backwards:
         offered = offered.withColumn("path", F.transform(F.reverse("path"), lambda x: F.struct((F.lit(m + 1) - x["itv"]).cast("int").alias("itv"), x["node"].alias("node"))))
     return by_stability(offered.dropDuplicates(["path"]), k)

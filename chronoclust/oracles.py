@@ -5,7 +5,8 @@ from __future__ import annotations
 
 def posts(carrier: str = "documents", m: int = 7) -> str:
     source = {
-        "documents": f"SELECT CAST(floor(doc_id * {m} / ((SELECT max(doc_id) FROM documents) + 1)) AS INT) AS interval_id, doc_id AS post_id, text FROM documents WHERE lang = 'en'",
+        "documents": f"SELECT CAST(floor(doc_id * {m} / ((SELECT max(doc_id) FROM documents) + 1)) AS INT) AS interval_id, doc_id AS post_id, text FROM documents",
+        "languages": f"SELECT CAST(floor(doc_id * {m} / ((SELECT max(doc_id) FROM documents) + 1)) AS INT) + 100 * CASE lang WHEN 'en' THEN 1 WHEN 'fr' THEN 2 WHEN 'de' THEN 3 WHEN 'es' THEN 4 ELSE 0 END AS interval_id, doc_id AS post_id, text FROM documents",
         "conversations": f"SELECT CAST(conv_id % {m} AS INT) AS interval_id, conv_id * 1000 + turn AS post_id, text FROM conversations",
         "benchmark": "SELECT 0 AS interval_id, item_id AS post_id, text FROM benchmark",
         "pages": f"""SELECT CAST(floor(page_id * {m} / ((SELECT max(page_id) FROM pages) + 1)) AS INT) AS interval_id, page_id AS post_id,
@@ -16,7 +17,7 @@ def posts(carrier: str = "documents", m: int = 7) -> str:
 
 def tokens(min_len: int = 4, stop: str = "") -> str:
     no = f" AND keyword NOT IN ({stop})" if stop else ""
-    return f"tok AS (SELECT DISTINCT interval_id, post_id, keyword FROM (SELECT interval_id, post_id, unnest(regexp_extract_all(lower(coalesce(text, '')), '[a-z]+')) AS keyword FROM posts) WHERE length(keyword) >= {min_len}{no})"
+    return f"tok AS (SELECT DISTINCT interval_id, post_id, keyword FROM (SELECT interval_id, post_id, unnest(regexp_extract_all(lower(coalesce(text, '')), '\\p{{L}}+')) AS keyword FROM posts) WHERE length(keyword) >= {min_len}{no})"
 
 
 ORDER_TAGS = "tok AS (SELECT DISTINCT CAST(year(o_orderdate) AS INT) AS interval_id, o_orderkey AS post_id, CAST(l_partkey AS VARCHAR) AS keyword FROM orders JOIN lineitem ON o_orderkey = l_orderkey), posts AS (SELECT DISTINCT interval_id, post_id FROM tok)"
@@ -32,8 +33,8 @@ mg AS (SELECT pr.*, x.df AS du, y.df AS dv, n.n, CAST(x.df AS DOUBLE) * y.df * (
 sc AS (SELECT interval_id, u, v, co, du, dv, n, CASE WHEN z > 0 THEN n * q * q / z END AS chi2, CASE WHEN z > 0 THEN q / sqrt(z) END AS rho FROM mg)"""
 
 
-def doc_scores(min_df: int) -> str:
-    return f"{posts()}, {tokens()}, {scored(min_df)}"
+def doc_scores(min_df: int, carrier: str = "documents") -> str:
+    return f"{posts(carrier)}, {tokens()}, {scored(min_df)}"
 
 
 #: Blocks by their definition: two edges at x are together when their other ends reach each other without x.
@@ -50,7 +51,7 @@ comp AS (SELECT i AS interval_id, s AS keyword, min(t) AS component FROM go GROU
 
 
 def edges(min_rho: float = 0.7, min_df: int = 5) -> str:
-    return f"{doc_scores(min_df)}, e AS (SELECT interval_id, u, v, rho FROM sc WHERE chi2 > 3.84 AND rho > {min_rho})"
+    return f"{doc_scores(min_df, 'languages')}, e AS (SELECT interval_id, u, v, rho FROM sc WHERE chi2 > 3.84 AND rho > {min_rho})"
 
 
 #: (interval_id, cluster_id, ks) with clusters numbered by their keywords.

@@ -3,13 +3,14 @@
 from __future__ import annotations
 
 from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
 
 from .functions.text import remove_stopwords, stem, tokenize
 from .operators import affinity, association, bicomponents, cooccur, paths
 from .plans.durable import cut
 
 
-def associations(posts: DataFrame, pattern: str = "[a-z]+", min_len: int = 4, min_df: int = 5, stop_langs: tuple[str, ...] = (), stemmer: str = "none", strategy: str = "emit", min_rho_band: float | None = None) -> DataFrame:
+def associations(posts: DataFrame, pattern: str = r"\p{L}+", min_len: int = 4, min_df: int = 5, stop_langs: tuple[str, ...] = (), stemmer: str = "none", strategy: str = "emit", min_rho_band: float | None = None) -> DataFrame:
     """posts (interval_id, post_id, text) -> scored pairs (interval_id, u, v, co, du, dv, n, chi2, rho)."""
     words = tokenize(posts, "text", pattern, min_len)
     words = remove_stopwords(words, stop_langs) if stop_langs else words
@@ -18,9 +19,8 @@ def associations(posts: DataFrame, pattern: str = "[a-z]+", min_len: int = 4, mi
 
 
 def from_presence(p: DataFrame, n: DataFrame, min_df: int = 1, strategy: str = "emit", min_rho_band: float | None = None) -> DataFrame:
-    df = cooccur.doc_freq(p, min_df)
-    found = cooccur.pairs(p, strategy, min_df, min_rho=min_rho_band, n=n)
-    return association.score(association.with_marginals(found, df, n))
+    found = cooccur.marked_pairs(p, strategy, min_df, min_rho=min_rho_band, n=n)
+    return association.score(found.join(F.broadcast(n), "interval_id"))  # one row per interval
 
 
 def clusters_by_interval(posts: DataFrame, min_rho: float = 0.2, min_chi2: float = 3.84, mode: str = "blocks_and_trees", **options) -> DataFrame:
@@ -31,16 +31,12 @@ def clusters_by_interval(posts: DataFrame, min_rho: float = 0.2, min_chi2: float
 
 def numbered(clusters: DataFrame) -> DataFrame:
     from pyspark.sql import Window
-    from pyspark.sql import functions as F
-
     order = Window.partitionBy("interval_id").orderBy("keywords", "cluster_id")
     return cut(clusters.withColumn("cluster_id", F.row_number().over(order).cast("long")))
 
 
 def stories(clusters: DataFrame, l: int, k: int = 5, gap: int = 0, theta: float = 0.1) -> DataFrame:
     """k heaviest chains of clusters of length ``l``; intervals are renumbered from 1."""
-    from pyspark.sql import functions as F
-
     shifted = clusters.withColumn("interval_id", F.col("interval_id") + 1)
     return paths.top_level(affinity.cluster_graph(shifted, gap, theta=theta), l, k)
 

@@ -10,6 +10,10 @@ from pyspark.sql import functions as F
 from ..functions.text import strip_html
 
 
+#: Languages with a run of intervals of their own, others sharing the first; distance between runs, beyond any gap in use.
+LANGUAGES, RUNS = ("en", "fr", "de", "es"), 100
+
+
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
@@ -20,9 +24,14 @@ def _by_range(df: DataFrame, id_col: str, m: int) -> DataFrame:
     return df.withColumn("interval_id", F.floor(F.col(id_col) * F.lit(m) / F.lit((top or 0) + 1)).cast("int"))
 
 
-def posts_from_documents(spark: SparkSession, sf_dir: str, m: int = 7, by: str = "range", lang: str | None = "en") -> DataFrame:
+def posts_from_documents(spark: SparkSession, sf_dir: str, m: int = 7, by: str = "range", lang: str | None = None) -> DataFrame:
+    """``by`` = "language" makes a run of ``m`` range intervals for each language (numbered apart, see :data:`RUNS`), so that the
+    graph of an interval is of one language; all rows are read."""
     docs = table(spark, sf_dir, "documents")
-    if by == "range":
+    if by == "language":
+        number = F.coalesce(F.array_position(F.array(*[F.lit(x) for x in LANGUAGES]), F.col("lang")), F.lit(0)).cast("int")
+        docs = _by_range(docs, "doc_id", m).withColumn("interval_id", F.col("interval_id") + number * RUNS)
+    elif by == "range":
         docs = _by_range(docs, "doc_id", m)
     elif by == "source":
         docs = docs.withColumn("interval_id", F.regexp_extract("source", r"(\d+)", 1).cast("int"))
