@@ -71,13 +71,15 @@ _LATIN_UPPER = [bytes((0xC3, x)) for x in (0x80, 0x87, 0x88, 0x89, 0x8A, 0x91, 0
 
 
 def with_counts(docs: DataFrame, keep: dict[str, str], text_col: str) -> DataFrame:
-    """Columns ``keep`` (name: SQL type) of ``docs`` and the counts of its text; a null text is empty."""
-    picked = docs.select(*[F.col(c).cast(t).alias(c) for c, t in keep.items()], F.col(text_col).alias("__text"))
-    n = len(keep)
+    """Columns ``keep`` (name: SQL type) of ``docs`` and the counts of its text; a null text is empty. A text that is
+    kept itself is sent to the workers once."""
+    n, kept = len(keep), list(keep)
+    at = kept.index(text_col) if text_col in keep else n
+    picked = docs.select(*[F.col(c).cast(t).alias(c) for c, t in keep.items()], *([F.col(text_col).alias("__text")] if at == n else []))
 
     def run(batches):
         for batch in batches:
-            found = list(counts(batch.column(n)))
+            found = list(counts(batch.column(at)))
             table = np.concatenate(found) if found else np.zeros((0, len(COUNTS)), np.int64)
             yield pa.RecordBatch.from_arrays([*batch.columns[:n], *[pa.array(table[:, i]) for i in range(len(COUNTS))]], names=[*keep, *COUNTS])
 

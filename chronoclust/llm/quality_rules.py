@@ -130,8 +130,9 @@ def passing_rows(docs: DataFrame, text_col: str = "text", lang_col: str = "lang"
     limits = cut(fences(sketch(measured), reach, prior)).withColumnsRenamed({"lang": "g_lang", "source": "g_source"})
     limits = F.broadcast(limits) if limits.count() <= GROUPS else limits
     types = {f"__c{i}": f.dataType.simpleString() for i, f in enumerate(docs.schema.fields)}
-    whole = docs.withColumns(named).select(*[F.col(f.name).alias(c) for c, f in zip(types, docs.schema.fields, strict=True)], *named, F.col(text_col).alias("__body"))
-    met = with_counts(whole, types | keys, "__body").withColumnsRenamed(renamed).join(limits, F.col("lang").eqNullSafe(F.col("g_lang")) & F.col("source").eqNullSafe(F.col("g_source")), "left")
+    whole = docs.withColumns(named).select(*[F.col(f.name).alias(c) for c, f in zip(types, docs.schema.fields, strict=True)], *named)
+    body = f"__c{docs.columns.index(text_col)}"
+    met = with_counts(whole, types | keys, body).withColumnsRenamed(renamed).join(limits, F.col("lang").eqNullSafe(F.col("g_lang")) & F.col("source").eqNullSafe(F.col("g_source")), "left")
     within = ~base_failed()
     for m in MEASURES:
         within = within & (_proven(m) <= F.coalesce(F.col(f"{m}_fence"), F.lit(math.inf)))
