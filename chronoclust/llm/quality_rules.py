@@ -114,26 +114,3 @@ def quality_verdicts(docs: DataFrame, id_col: str = "doc_id", text_col: str = "t
     """
     renamed = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(lang_col).alias("lang"), F.col(source_col).alias("source"), F.col(text_col).cast("string").alias("text"))
     return judged(renamed, {"doc_id": "long"}, reach=reach, prior=prior)
-
-
-#: Groups up to which their fences are broadcast (four numbers a group).
-GROUPS = 200_000
-
-
-def passing_rows(docs: DataFrame, text_col: str = "text", lang_col: str = "lang", source_col: str = "source", reach: float = REACH, prior: float = PRIOR) -> DataFrame:
-    """The rows of ``docs`` that are kept, whole and in place, each by its own verdict: ids are not read. The counts are
-    taken twice (for the fences, and to judge), so texts are neither stored nor exchanged."""
-    named = {"__lang": F.col(lang_col).cast("string"), "__source": F.col(source_col).cast("string")}
-    keys = {"__lang": "string", "__source": "string"}
-    renamed = {"__lang": "lang", "__source": "source"}
-    measured = with_counts(docs.withColumns(named), keys, text_col).withColumnsRenamed(renamed)
-    limits = cut(fences(sketch(measured), reach, prior)).withColumnsRenamed({"lang": "g_lang", "source": "g_source"})
-    limits = F.broadcast(limits) if limits.count() <= GROUPS else limits
-    types = {f"__c{i}": f.dataType.simpleString() for i, f in enumerate(docs.schema.fields)}
-    whole = docs.withColumns(named).select(*[F.col(f.name).alias(c) for c, f in zip(types, docs.schema.fields, strict=True)], *named)
-    body = f"__c{docs.columns.index(text_col)}"
-    met = with_counts(whole, types | keys, body).withColumnsRenamed(renamed).join(limits, F.col("lang").eqNullSafe(F.col("g_lang")) & F.col("source").eqNullSafe(F.col("g_source")), "left")
-    within = ~base_failed()
-    for m in MEASURES:
-        within = within & (_proven(m) <= F.coalesce(F.col(f"{m}_fence"), F.lit(math.inf)))
-    return met.where(within).select(*[F.col(c).alias(f.name) for c, f in zip(types, docs.schema.fields, strict=True)])

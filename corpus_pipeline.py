@@ -22,11 +22,14 @@ def without(docs: DataFrame, gone: DataFrame, key: str) -> DataFrame:
 
 
 def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Rows that the rules of their language and source keep, each by its own verdict, in place.
+    """Rows that the rules of their language and source keep, each by its own verdict.
 
-    Null and empty texts go (fewer than 50 words). Null languages and sources are groups of their own. Ids are not read, so
+    Rows equal in all that the rules read are judged alike, so a 64-bit hash of that names the verdict. Null and empty texts go (fewer than 50 words). Null languages and sources are groups of their own. Ids are not read, so
     null and repeated ones are judged row by row; repeated rows are judged alike. An empty table stays empty."""
-    return quality_rules.passing_rows(docs.select(*COLUMNS))
+    read = ("text", "lang", "source")
+    keyed = docs.withColumn("verdict", F.xxhash64(*read, *[F.isnull(c) for c in read]))
+    found = quality_rules.quality_verdicts(keyed, id_col="verdict")
+    return without(keyed, found.where("not kept").select(F.col("doc_id").alias("verdict")), "verdict").select(*COLUMNS)
 
 
 def near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
