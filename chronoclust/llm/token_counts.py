@@ -16,8 +16,10 @@ The last entry is the whole text's count. Truncation and budget questions read t
 from __future__ import annotations
 
 import re
+import struct
 from collections.abc import Iterable
 
+import ahocorasick
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -44,41 +46,43 @@ class PrefixCounts:
 
     def __init__(self, enc: Encoder, most: int = 600_000):
         self._enc, self._most = enc, most
-        self._letters = _byte_letters()
-        self._vocabulary = set(enc.library.get_vocab(with_added_tokens=False))
-        self._longest = max(map(len, self._vocabulary))
+        self._letters = dict(enumerate(_byte_letters()))
+        vocabulary = enc.library.get_vocab(with_added_tokens=False)
+        self._size, self._name = max(vocabulary.values()) + 1, {i: t for t, i in vocabulary.items()}
+        #: Finds every token that ends at a place.
+        self._ending = ahocorasick.Automaton()
+        for token, i in vocabulary.items():
+            self._ending.add_word(token, (len(token), i))
+        self._ending.make_automaton()
         self._tokenize = enc.library.model.tokenize
-        self._pairs: dict[tuple[str, str], bool] = {}
-        self._whole: dict[str, bool] = {}
+        #: _size * token before (-1: none) + token -> whether these stay as they are
+        self._pairs: dict[int, bool] = {}
         #: pre-token -> token counts of its prefixes (unsigned 32-bit), as bytes
         self.inner: dict[str, bytes] = {}
 
-    def _kept(self, before: str | None, token: str) -> bool:
-        """Whether ``token`` stays one token, and apart from the one before it."""
-        if before is None:
-            if token not in self._whole:
-                self._whole[token] = len(self._tokenize(token)) == 1
-            return self._whole[token]
-        pair = (before, token)
-        known = self._pairs.get(pair)
-        if known is None:
-            if len(self._pairs) > 4 * self._most:
-                self._pairs.clear()
-            known = self._pairs[pair] = [t.value for t in self._tokenize(before + token)] == [before, token]
-        return known
+    def _kept(self, before: int, token: int) -> bool:
+        """Whether ``token`` stays one token, and apart from the one before it (-1: none)."""
+        if len(self._pairs) > 4 * self._most:
+            self._pairs.clear()
+        own = [self._name[i] for i in (before, token) if i >= 0]
+        kept = self._pairs[before * self._size + token] = [t.value for t in self._tokenize("".join(own))] == own
+        return kept
 
     def _of_bytes(self, letters: str) -> list[int]:
-        n, vocabulary, longest, kept = len(letters), self._vocabulary, self._longest, self._kept
-        last: list[str | None] = [None] * (n + 1)
-        count = [0] * (n + 1)
-        for i in range(1, n + 1):
-            for j in range(max(0, i - longest), i):
-                token = letters[j:i]
-                if token in vocabulary and kept(last[j], token):
-                    last[i], count[i] = token, count[j] + 1
-                    break
-            else:
-                raise AssertionError("a byte is missing in the vocabulary")
+        n, size, pairs, done = len(letters), self._size, self._pairs, 0
+        last, count = [-1] * (n + 1), [0] * (n + 1)
+        for end, (length, token) in self._ending.iter(letters):
+            if end < done:  # the one last token of this prefix is known
+                continue
+            at = end + 1 - length
+            kept = pairs.get(last[at] * size + token)
+            if kept is None:
+                kept = self._kept(last[at], token)
+            if kept:
+                done = end + 1
+                last[done], count[done] = token, count[at] + 1
+        if last.count(-1) > 1:
+            raise AssertionError("a byte is missing in the vocabulary")
         return count
 
     def fill(self, piece: str) -> bytes:
@@ -89,9 +93,9 @@ class PrefixCounts:
             table = [first, first + second, self._of_bytes(piece)[-1]]
         else:
             raw = piece.encode()
-            count = self._of_bytes("".join(map(self._letters.__getitem__, raw)))
-            table = [count[i] for i in range(1, len(raw) + 1) if i == len(raw) or raw[i] & 0xC0 != 0x80]
-        out = self.inner[piece] = np.array(table, "<u4").tobytes()
+            count = self._of_bytes(raw.decode("latin-1").translate(self._letters))
+            table = count[1:] if len(raw) == len(piece) else [count[i] for i in range(1, len(raw) + 1) if i == len(raw) or raw[i] & 0xC0 != 0x80]
+        out = self.inner[piece] = struct.pack(f"<{len(table)}I", *table)
         return out
 
     def plain(self, text: str, pieces: list[str]) -> np.ndarray:
