@@ -154,6 +154,25 @@ def q_rho_sweep(spark, d):
     return association.rho_sweep(_scored(spark, d))
 
 
+def q_rho_sweep_vertices(spark, d):
+    return association.vertex_sweep(_scored(spark, d))
+
+
+def q_affinity_max(spark, d):
+    return _rounded(affinity.affinities(_clusters(spark, d), 1, "intersect", theta=0.1, normalize="max"), "src_itv", "src", "dst_itv", "dst", "score")
+
+
+def q_pair_filter(spark, d):
+    """Cluster graph over pairs of neighbouring intervals only, from candidates of both distances."""
+    return affinity.cluster_graph(_clusters(spark, d), 1, pair_filter=F.col("dst_itv") - F.col("src_itv") == 1)
+
+
+def q_heap_sizes(spark, d):
+    """Rows that level order keeps per interval for the five heaviest full paths (one heap a node)."""
+    heaps = paths.level_heaps(_line(spark, d), 6, 5)
+    return heaps.groupBy("itv").agg(F.count("*").alias("rows"), F.countDistinct("node").alias("nodes"))
+
+
 def q_graph_size(spark, d):
     return association.graph_size(association.prune(_scored(spark, d), 3.84, MIN_RHO)).where("interval_id is not null")
 
@@ -333,7 +352,7 @@ def q_vector_affinity(spark, d):
     return g.select("src_itv", "src", "dst_itv", "dst", "len", F.round(F.col("w") / 1e9, 5).alias("cosine"))
 
 
-QUERIES = {f.__name__: f for f in (q_tokens_en, q_stopwords, q_light_stem, q_porter_stem, q_doc_freq, q_totals, q_keyword_burst, q_estimate_pairs, q_pairs_emit, q_pairs_join, q_pairs_diagonal, q_pairs_band, q_chi2_cells, q_chi2_closed, q_chi2_levels, q_rho, q_rho_moments, q_prune_chi2, q_prune_rho, q_prune_both, q_prune_fused, q_rho_sweep, q_graph_size, q_graph_size_rollup, q_components, q_blocks, q_blocks_distributed, q_cut_vertices, q_event_intervals, q_refine_rho, q_refine_cluster, q_track, q_graph_lineitem, q_children, q_parents, q_edge_lists, q_dfs_counters, q_norm_top1_reduced, q_stories, q_gap_stories, q_story_count, q_story_drift, q_pages_keywords, q_calibration, q_stream_daily_pairs, q_stream_sessions, q_vector_affinity)} | {
+QUERIES = {f.__name__: f for f in (q_tokens_en, q_stopwords, q_light_stem, q_porter_stem, q_doc_freq, q_totals, q_keyword_burst, q_estimate_pairs, q_pairs_emit, q_pairs_join, q_pairs_diagonal, q_pairs_band, q_chi2_cells, q_chi2_closed, q_chi2_levels, q_rho, q_rho_moments, q_prune_chi2, q_prune_rho, q_prune_both, q_prune_fused, q_rho_sweep, q_rho_sweep_vertices, q_affinity_max, q_pair_filter, q_heap_sizes, q_graph_size, q_graph_size_rollup, q_components, q_blocks, q_blocks_distributed, q_cut_vertices, q_event_intervals, q_refine_rho, q_refine_cluster, q_track, q_graph_lineitem, q_children, q_parents, q_edge_lists, q_dfs_counters, q_norm_top1_reduced, q_stories, q_gap_stories, q_story_count, q_story_drift, q_pages_keywords, q_calibration, q_stream_daily_pairs, q_stream_sessions, q_vector_affinity)} | {
     "q_week_rho02": _week(0.2),
     "q_week_rho05": _week(0.5),
     "q_week_rho07": _week(0.7),
@@ -370,6 +389,7 @@ QUERIES = {f.__name__: f for f in (q_tokens_en, q_stopwords, q_light_stem, q_por
     "q_dfs_noprune": _path(paths.top_dfs, 4, 5, prune=False),
     "q_dfs_unsorted": _path(paths.top_dfs, 4, 5, sort_children=False),
     "q_dfs_bounded": _path(paths.top_bounded, 4, 5),
+    "q_dfs_bounded_unit": _path(paths.top_bounded, 4, 5, "unit"),
     "q_ta_full": _path(paths.top_threshold, 5, use_bounds=False, graph=(40, 5, 0, 2)),
     "q_ta_bounds": _path(paths.top_threshold, 5, graph=(40, 5, 0, 2)),
     "q_ta_gap": _path(paths.top_threshold, 5),
@@ -423,6 +443,9 @@ def oracle_sql() -> dict[str, str]:
         "q_prune_both": f"WITH {sc} SELECT {score} FROM sc WHERE chi2 > 3.84 AND rho > {MIN_RHO}",
         "q_prune_fused": f"WITH {sc} SELECT {score} FROM sc WHERE chi2 > 3.84 AND rho > {MIN_RHO}",
         "q_rho_sweep": f"WITH {sc} SELECT interval_id, " + ", ".join(f"count(*) FILTER (rho > {t / 100}) AS edges_{t}" for t in range(10, 90, 10)) + " FROM sc WHERE chi2 > 3.84 GROUP BY 1",
+        "q_rho_sweep_vertices": f"WITH {sc}, s AS (SELECT interval_id, k, max(rho) AS rho FROM (SELECT interval_id, unnest([u, v]) AS k, rho FROM sc WHERE chi2 > 3.84) GROUP BY 1, 2) SELECT interval_id, "
+        + ", ".join(f"count(*) FILTER (rho > {t / 100}) AS vertices_{t}" for t in range(10, 90, 10))
+        + " FROM s GROUP BY 1",
         "q_components": f"WITH RECURSIVE {sql.edges(RHO, MIN_DF)}, {sql.REACH.format(edges='e')} SELECT interval_id, keyword, component FROM comp",
         "q_blocks": f"{graph} SELECT interval_id, u, v, block_id FROM bl",
         "q_blocks_distributed": f"{graph} SELECT interval_id, u, v, block_id FROM bl",
@@ -459,16 +482,19 @@ def oracle_sql() -> dict[str, str]:
     out["q_graph_size_rollup"] = f"WITH {sc}, {size} SELECT interval_id, CAST(sum(vertices) AS BIGINT) AS vertices, CAST(sum(edges) AS BIGINT) AS edges FROM z GROUP BY ROLLUP (interval_id)"
     for name, theta, kind in (("q_affinity_intersect", 0.0, "intersect"), ("q_affinity_jaccard", 0.1, "jaccard"), ("q_affinity_nested", 0.1, "jaccard"), ("q_affinity_prefix", 0.1, "jaccard")):
         out[name] = f"{clustered}, {sql.cluster_edges(1, score=kind)} SELECT src_itv, src, dst_itv, dst, round(score, 6) AS score FROM cg WHERE score > {theta}"
+    out["q_affinity_max"] = f"{clustered}, {sql.cluster_edges(1, score='intersect')}, mx AS (SELECT max(score) AS top FROM cg) SELECT src_itv, src, dst_itv, dst, round(score / top, 6) AS score FROM cg, mx WHERE score / top > 0.1"
     for g in (0, 1, 2):
         out[f"q_cluster_graph_g{g}"] = f"{clustered}, {sql.cluster_edges(g)} SELECT src_itv, src, dst_itv, dst, dst_itv - src_itv AS len, greatest(CAST(round(score * 1000000000) AS BIGINT), 1) AS w FROM cg WHERE score > 0.1"
+    out["q_pair_filter"] = out["q_cluster_graph_g1"] + " AND dst_itv - src_itv = 1"
     story = lambda g: f"{clustered}, {sql.cluster_edges(g)}, g AS (SELECT src_itv + 1 AS src_itv, src, dst_itv + 1 AS dst_itv, dst, dst_itv - src_itv AS len, greatest(CAST(round(score * 1000000000) AS BIGINT), 1) AS w FROM cg WHERE score > 0.1)".removeprefix("WITH RECURSIVE ")
     out["q_stories"], out["q_gap_stories"] = sql.top_paths(story(1), 6, 5), sql.top_paths(story(2), 4, 5)
     out["q_week_stories_g0"], out["q_week_stories_g2"] = sql.top_paths(story(0), 6, 5), sql.top_paths(story(2), 6, 5)
     out["q_story_count"] = f"WITH RECURSIVE {story(1)}, {sql.all_paths(6)} SELECT count(*) AS full_stories FROM p WHERE length = 6"
-    for name, l, k in (("q_brute_full", 6, 5), ("q_brute_sub", 3, 5), ("q_level_full", 6, 5), ("q_level_sub_l2", 2, 5), ("q_level_sub_l3", 3, 5), ("q_level_sub_l4", 4, 5), ("q_level_blocks", 4, 5), ("q_level_lists", 4, 5), ("q_level_late", 4, 5), ("q_level_k25", 4, 25), ("q_dfs_full", 6, 5), ("q_dfs_sub", 3, 5), ("q_dfs_noprune", 4, 5), ("q_dfs_unsorted", 4, 5), ("q_dfs_bounded", 4, 5), ("q_ta_gap", 6, 5), ("q_online_replay", 4, 5), ("q_online_dfs", 4, 5)):
+    for name, l, k in (("q_brute_full", 6, 5), ("q_brute_sub", 3, 5), ("q_level_full", 6, 5), ("q_level_sub_l2", 2, 5), ("q_level_sub_l3", 3, 5), ("q_level_sub_l4", 4, 5), ("q_level_blocks", 4, 5), ("q_level_lists", 4, 5), ("q_level_late", 4, 5), ("q_level_k25", 4, 25), ("q_dfs_full", 6, 5), ("q_dfs_sub", 3, 5), ("q_dfs_noprune", 4, 5), ("q_dfs_unsorted", 4, 5), ("q_dfs_bounded", 4, 5), ("q_dfs_bounded_unit", 4, 5), ("q_ta_gap", 6, 5), ("q_online_replay", 4, 5), ("q_online_dfs", 4, 5)):
         out[name] = sql.top_paths(line, l, k)
     out["q_level_g2"] = sql.top_paths(sql.layered(100, 7, 2, 3), 6, 5)
     out["q_ta_full"] = out["q_ta_bounds"] = sql.top_paths(sql.layered(40, 5, 0, 2), 4, 5)
+    out["q_heap_sizes"] = f"WITH RECURSIVE {line}, {sql.all_paths(6)}, h AS (SELECT b, node, least(count(*), 5) AS held FROM p WHERE length = b - 1 GROUP BY 1, 2) SELECT b AS itv, CAST(sum(held) AS BIGINT) AS rows, count(*) AS nodes FROM h GROUP BY 1"
     out["q_diverse_prefix"], out["q_diverse_suffix"] = sql.top_distinct(line, 3, 5, "path[1]"), sql.top_distinct(line, 3, 5, "path[-1]")
     for name in ("q_norm_brute", "q_norm_exact", "q_online_norm"):
         out[name] = sql.top_stable(line, 3, 6, 5)

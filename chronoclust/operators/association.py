@@ -77,6 +77,13 @@ def rho_sweep(scored: DataFrame, grid: tuple[float, ...] = (0.1, 0.2, 0.3, 0.4,
     return scored.where(F.col("chi2") > min_chi2).groupBy("interval_id").agg(*[F.count_if(F.col("rho") > t).alias(f"edges_{int(t * 100)}") for t in grid])
 
 
+def vertex_sweep(scored: DataFrame, grid: tuple[float, ...] = (0.1, 0.2, 0.3, 0.4, 0.5, 0.6, 0.7, 0.8), min_chi2: float = 3.84) -> DataFrame:
+    """(interval_id, keywords with an edge at each threshold): a keyword stays as long as its strongest edge does."""
+    ends = scored.where(F.col("chi2") > min_chi2).select("interval_id", F.explode(F.array("u", "v")).alias("k"), "rho")
+    strongest = ends.groupBy("interval_id", "k").agg(F.max("rho").alias("rho"))
+    return strongest.groupBy("interval_id").agg(*[F.count_if(F.col("rho") > t).alias(f"vertices_{int(t * 100)}") for t in grid])
+
+
 def graph_size(assoc: DataFrame) -> DataFrame:
     """(interval_id, vertices, edges); a null interval holds the totals over all intervals."""
     ends = assoc.select("interval_id", F.explode(F.array("u", "v")).alias("k")).groupBy("interval_id", "k").agg(F.count("*").alias("degree"))

@@ -17,8 +17,9 @@ def graph_components(assoc: DataFrame) -> DataFrame:
     return found.select("vertex.interval_id", F.col("vertex.k").alias("keyword"), F.col("component.k").alias("component"))
 
 
-def block_edges(edges: list[tuple]) -> list[list[tuple]]:
-    """Blocks of one connected graph, as lists of edges; depth first without recursion."""
+def block_edges(edges: list[tuple], counters: dict | None = None) -> list[list[tuple]]:
+    """Blocks of one connected graph, as lists of edges; depth first without recursion. ``counters`` receives the
+    greatest length of the edge stack (``max_open``) and the greatest depth of the walk (``max_depth``)."""
     adjacent: dict = {}
     for e in edges:
         adjacent.setdefault(e[0], []).append((e[1], e))
@@ -26,6 +27,8 @@ def block_edges(edges: list[tuple]) -> list[list[tuple]]:
     number: dict = {}
     low: dict = {}
     blocks, open_edges, clock = [], [], 0
+    pushed_at: dict = {}  # where the tree edge into a vertex stands in open_edges
+    most_open = deepest = 0
     for root in sorted(adjacent):
         if root in number:
             continue
@@ -42,20 +45,25 @@ def block_edges(edges: list[tuple]) -> list[list[tuple]]:
                 if to not in number:
                     number[to] = low[to] = clock
                     clock += 1
+                    pushed_at[to] = len(open_edges)
                     open_edges.append(edge)
                     walk.append((to, edge, iter(adjacent[to])))
+                    deepest = max(deepest, len(walk))
                 elif number[to] < number[at]:
                     open_edges.append(edge)
                     low[at] = min(low[at], number[to])
+                most_open = max(most_open, len(open_edges))
                 continue
             walk.pop()
             if walk:
                 up = walk[-1][0]
                 low[up] = min(low[up], low[at])
                 if low[at] >= number[up]:  # nothing below reaches above: a block ends here
-                    cut_at = open_edges.index(via)
+                    cut_at = pushed_at[at]
                     blocks.append(open_edges[cut_at:])
                     del open_edges[cut_at:]
+    if counters is not None:
+        counters |= {"max_open": most_open, "max_depth": deepest}
     return blocks
 
 

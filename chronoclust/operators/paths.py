@@ -337,8 +337,11 @@ def top_threshold(graph: DataFrame, k: int, l: int | None = None, use_bounds: bo
     """Full paths (l = m - 1) by sorted access to the edge lists of all interval pairs.
 
     Each round takes the next ``batch_depth`` edges of every list, completes all full paths through them
-    and keeps the k best; it stops when the k-th weight reaches what an undiscovered path, made of
-    unseen edges only, could have. With ``use_bounds`` an edge whose best prefix and suffix cannot reach the k-th weight is skipped."""
+    and keeps the k best; it stops when the k-th weight exceeds what an undiscovered path, made of
+    unseen edges only, could have. With ``use_bounds`` the best prefix and suffix of every node are known: the best weights
+    of k end points give a first k-th weight, and an edge, or a partial path at any step, that cannot reach the k-th
+    weight is dropped, so what is held grows with the paths that can. ``counters`` receives ``probes`` (edges taken), ``joined``
+    (partial paths made) and ``depth``."""
     graph = cut(graph)
     m = last_interval(graph)
     if l is not None and l != m - 1:
@@ -355,35 +358,62 @@ def top_threshold(graph: DataFrame, k: int, l: int | None = None, use_bounds: bo
         for i in range(m - 1, 0, -1):
             new = after.withColumnsRenamed({"itv": "dst_itv", "node": "dst"}).join(graph.where(F.col("src_itv") == i), ["dst_itv", "dst"]).groupBy(F.col("src_itv").alias("itv"), F.col("src").alias("node")).agg(F.max(F.col("sw") + F.col("w")).alias("sw"))
             after = cut(after.unionByName(new))
-    held, depth, probes = None, 0, 0
+    held, depth, probes, joined = None, 0, 0, 0
     kth: int | None = None
+    floor = -1  # a weight that k real paths have
+    if use_bounds:
+        ends = [r.pw for r in before.where(F.col("itv") == m).orderBy(F.desc("pw")).limit(k).collect()]
+        floor = ends[-1] if len(ends) == k else -1
+    edge = graph.select("src_itv", "src", "dst_itv", "dst", F.col("w").alias("ew"))
+    left, right = edge, edge
+    if use_bounds:
+        left = cut(edge.join(before.withColumnsRenamed({"itv": "src_itv", "node": "src"}), ["src_itv", "src"]))
+        right = cut(edge.join(after.withColumnsRenamed({"itv": "dst_itv", "node": "dst"}), ["dst_itv", "dst"]))
     while True:
         taken = lists.where((F.col("place") > depth) & (F.col("place") <= depth + batch_depth)).drop("place")
         if use_bounds:
             taken = taken.join(before.withColumnsRenamed({"itv": "src_itv", "node": "src"}), ["src_itv", "src"]).join(after.withColumnsRenamed({"itv": "dst_itv", "node": "dst"}), ["dst_itv", "dst"])
-            taken = taken.where(F.col("pw") + F.col("w") + F.col("sw") >= F.lit(kth if kth is not None else -1)).drop("pw", "sw")
-        state = cut(taken.select(F.col("src_itv").alias("a_itv"), F.col("src").alias("a"), F.col("dst_itv").alias("b_itv"), F.col("dst").alias("b"), "w", F.array(_node("src_itv", "src"), _node("dst_itv", "dst")).alias("path")))
+            taken = taken.where(F.col("pw") + F.col("w") + F.col("sw") >= F.lit(floor)).drop("pw")
+        else:
+            taken = taken.withColumn("sw", F.lit(0).cast("long"))
+        state = cut(taken.select(F.col("src_itv").alias("a_itv"), F.col("src").alias("a"), F.col("dst_itv").alias("b_itv"), F.col("dst").alias("b"), "w", "sw", F.array(_node("src_itv", "src"), _node("dst_itv", "dst")).alias("path")))
         probes += state.count()
-        edge = graph.select("src_itv", "src", "dst_itv", "dst", F.col("w").alias("ew"))
-        for _ in range(m - 2):  # to the left until interval 1
-            more = state.where("a_itv > 1").join(edge.withColumnsRenamed({"dst_itv": "a_itv", "dst": "a"}), ["a_itv", "a"]).select(F.col("src_itv").alias("a_itv"), F.col("src").alias("a"), "b_itv", "b", (F.col("w") + F.col("ew")).alias("w"), F.concat(F.array(_node("src_itv", "src")), "path").alias("path"))
-            state = state.where("a_itv = 1").unionByName(more)
-        state = cut(state.where("a_itv = 1"))
-        for _ in range(m - 2):  # to the right until interval m
-            more = state.where(F.col("b_itv") < m).join(edge.withColumnsRenamed({"src_itv": "b_itv", "src": "b"}), ["b_itv", "b"]).select("a_itv", "a", F.col("dst_itv").alias("b_itv"), F.col("dst").alias("b"), (F.col("w") + F.col("ew")).alias("w"), F.concat("path", F.array(_node("dst_itv", "dst"))).alias("path"))
-            state = state.where(F.col("b_itv") == m).unionByName(more)
-        full = state.where(F.col("b_itv") == m).select("w", F.lit(m - 1).alias("length"), "path")
+        lefts = []
+        for _ in range(m - 1):  # to the left until interval 1; the best suffix is that of the right end
+            lefts.append(state.where("a_itv = 1").drop("sw"))
+            state = state.where("a_itv > 1")
+            if state.isEmpty():
+                break
+            more = state.join(left.withColumnsRenamed({"dst_itv": "a_itv", "dst": "a"}), ["a_itv", "a"])
+            if use_bounds:
+                more = more.where(F.col("pw") + F.col("ew") + F.col("w") + F.col("sw") >= F.lit(floor))
+            state = cut(more.select(F.col("src_itv").alias("a_itv"), F.col("src").alias("a"), "b_itv", "b", (F.col("w") + F.col("ew")).alias("w"), "sw", F.concat(F.array(_node("src_itv", "src")), "path").alias("path")))
+            joined += state.count()
+        state = functools.reduce(DataFrame.unionByName, lefts)
+        fulls = []
+        for _ in range(m - 1):  # to the right until interval m; the prefix is complete
+            fulls.append(state.where(F.col("b_itv") == m))
+            state = state.where(F.col("b_itv") < m)
+            if state.isEmpty():
+                break
+            more = state.join(right.withColumnsRenamed({"src_itv": "b_itv", "src": "b"}), ["b_itv", "b"])
+            if use_bounds:
+                more = more.where(F.col("w") + F.col("ew") + F.col("sw") >= F.lit(floor))
+            state = cut(more.select("a_itv", "a", F.col("dst_itv").alias("b_itv"), F.col("dst").alias("b"), (F.col("w") + F.col("ew")).alias("w"), F.concat("path", F.array(_node("dst_itv", "dst"))).alias("path")))
+            joined += state.count()
+        full = functools.reduce(DataFrame.unionByName, fulls).select("w", F.lit(m - 1).alias("length"), "path")
         held = full if held is None else held.select("w", "length", "path").unionByName(full)
         held = cut(held.dropDuplicates(["path"]).orderBy(F.desc("w"), F.reverse("path")).limit(k))
         depth += batch_depth
         weights = [r.w for r in held.select("w").orderBy(F.desc("w")).collect()]  # k rows
         kth = weights[-1] if len(weights) == k else None
+        floor = max(floor, kth if kth is not None else -1)
         next_w = {(r.src_itv, r.dst_itv): r.w for r in lists.where(F.col("place") == depth + 1).collect()}  # one row per interval pair
         bound = _virtual_bound(next_w, m)
         if all(n <= depth for n in heads.values()) or bound is None or (kth is not None and kth > bound):
             break
     if counters is not None:
-        counters |= {"probes": probes, "depth": depth}
+        counters |= {"probes": probes, "joined": joined, "depth": depth}
     return ranked(held, k)
 
 
