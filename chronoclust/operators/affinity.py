@@ -46,12 +46,17 @@ def _overlaps(clusters: DataFrame, gap: int, engine: str, theta: float) -> DataF
         return met.select("src_itv", "src", "dst_itv", "dst", F.size(F.array_intersect("src_kw", "dst_kw")).alias("common"), F.size("src_kw").alias("size_a"), F.size("dst_kw").alias("size_b"))
     if engine == "lsh":
         from pyspark.ml.feature import HashingTF, MinHashLSH
+        from pyspark.ml.functions import vector_to_array
 
-        hashed = HashingTF(inputCol="keywords", outputCol="features", numFeatures=1 << 18).transform(clusters.where(F.size("keywords") > 0))
+        narrow = clusters.select("interval_id", "cluster_id", "keywords")
+        hashed = HashingTF(inputCol="keywords", outputCol="features", numFeatures=1 << 18).transform(narrow.where(F.size("keywords") > 0))
         model = MinHashLSH(inputCol="features", outputCol="hashes", numHashTables=16, seed=1).fit(hashed)
-        near = model.approxSimilarityJoin(hashed, hashed, 1.0 - theta, "distance")
-        near = near.select(*[F.col(f"dataset{s}.{c}").alias(n) for s, p in (("A", "src"), ("B", "dst")) for c, n in (("interval_id", f"{p}_itv"), ("cluster_id", p), ("keywords", f"{p}_kw"))])
-        near = near.where((F.col("dst_itv") - F.col("src_itv")).between(1, gap + 1))
+        # Ids meet, and only those of intervals within reach; keywords are looked up once a pair.
+        marks = model.transform(hashed).select("interval_id", "cluster_id", F.posexplode("hashes").alias("t", "h")).select("interval_id", "cluster_id", "t", vector_to_array("h")[0].alias("h"))
+        a = _shifted(marks.select(F.col("interval_id").alias("src_itv"), F.col("cluster_id").alias("src"), "t", "h"), "src_itv", gap)
+        b = marks.select(F.col("interval_id").alias("dst_itv"), F.col("cluster_id").alias("dst"), "t", "h")
+        near = a.join(b, ["dst_itv", "t", "h"]).select("src_itv", "src", "dst_itv", "dst").distinct()
+        near = near.join(src.select("src_itv", "src", "src_kw"), ["src_itv", "src"]).join(dst.select("dst_itv", "dst", "dst_kw"), ["dst_itv", "dst"])
         return near.select("src_itv", "src", "dst_itv", "dst", F.size(F.array_intersect("src_kw", "dst_kw")).alias("common"), F.size("src_kw").alias("size_a"), F.size("dst_kw").alias("size_b"))
     raise ValueError(engine)
 
