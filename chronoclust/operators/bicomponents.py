@@ -10,11 +10,60 @@ from ..plans.durable import cut
 from .components import components
 
 
-def graph_components(assoc: DataFrame) -> DataFrame:
-    """(interval_id, keyword, component): component is the smallest keyword that is reached."""
+#: Edges of an interval up to which one task finds its blocks (some 500 bytes an edge in the worker).
+INTERVAL_EDGES = 400_000
+
+
+def _by_size(assoc: DataFrame, most: int) -> tuple[DataFrame | None, DataFrame | None]:
+    """The intervals of up to ``most`` edges, and the larger ones; None where there is none."""
+    sizes = assoc.groupBy("interval_id").agg(F.count("*").alias("edges")).collect()  # one row per interval
+    large = [r.interval_id for r in sizes if r.edges > most]
+    if len(large) in (0, len(sizes)):
+        return (None, assoc) if large else (assoc, None)
+    inside = F.coalesce(F.col("interval_id").isin([i for i in large if i is not None]), F.lit(None in large))
+    return assoc.where(~inside), assoc.where(inside)
+
+
+def least_reached(u: list, v: list) -> tuple[list, list]:
+    """(vertices, smallest vertex that each reaches) of one graph, by union-find with halved paths."""
+    up: dict = {}
+    for a, b in zip(u, v, strict=True):
+        up.setdefault(a, a)
+        up.setdefault(b, b)
+        while up[a] != a:
+            up[a] = a = up[up[a]]
+        while up[b] != b:
+            up[b] = b = up[up[b]]
+        if a != b:
+            up[max(a, b)] = min(a, b)
+    for a in up:
+        top = a
+        while up[top] != top:
+            top = up[top]
+        while up[a] != top:
+            up[a], a = top, up[a]
+    return list(up), list(up.values())
+
+
+def _components_by_interval(edges: DataFrame) -> DataFrame:
+    def solve(pdf: pd.DataFrame) -> pd.DataFrame:
+        vertices, least = least_reached(pdf["u"].tolist(), pdf["v"].tolist())
+        return pd.DataFrame({"interval_id": pdf["interval_id"].iloc[0], "keyword": vertices, "component": least})
+
+    return edges.groupBy("interval_id").applyInPandas(solve, "interval_id int, keyword string, component string")
+
+
+def graph_components(assoc: DataFrame, max_interval_edges: int = INTERVAL_EDGES) -> DataFrame:
+    """(interval_id, keyword, component): component is the smallest keyword that is reached.
+
+    An interval of up to ``max_interval_edges`` edges is solved in one task, larger ones set at a time."""
     key = lambda c: F.struct("interval_id", F.col(c).alias("k"))
-    found = components(assoc.select(key("u").alias("a"), key("v").alias("b")), "a", "b")
-    return found.select("vertex.interval_id", F.col("vertex.k").alias("keyword"), F.col("component.k").alias("component"))
+    small, large = _by_size(assoc.select("interval_id", "u", "v").where("u is not null and v is not null"), max_interval_edges)
+    if large is None:
+        return _components_by_interval(small)
+    found = components(large.select(key("u").alias("a"), key("v").alias("b")), "a", "b")
+    found = found.select("vertex.interval_id", F.col("vertex.k").alias("keyword"), F.col("component.k").alias("component"))
+    return found if small is None else found.unionByName(_components_by_interval(small))
 
 
 def block_edges(edges: list[tuple], counters: dict | None = None) -> list[list[tuple]]:
@@ -80,6 +129,36 @@ def _grouped(edges: DataFrame) -> DataFrame:
     return edges.groupBy("interval_id", "component").applyInPandas(solve, "interval_id int, u string, v string, block_id string")
 
 
+def _by_interval(rated: DataFrame) -> DataFrame:
+    """(interval_id, u, v, rho, block_id, size): one task per interval, which needs no components first."""
+
+    def solve(pdf: pd.DataFrame) -> pd.DataFrame:
+        names, sizes, ends = [], [], []
+        for block in block_edges(list(zip(pdf["u"], pdf["v"], pdf["rho"], strict=True))):
+            name = min(block)
+            names += [f"{name[0]}|{name[1]}"] * len(block)
+            sizes += [len(block)] * len(block)
+            ends += block
+        u, v, rho = zip(*ends, strict=True) if ends else ((), (), ())
+        return pd.DataFrame({"interval_id": pdf["interval_id"].iloc[0], "u": u, "v": v, "rho": rho, "block_id": names, "size": sizes})
+
+    return rated.groupBy("interval_id").applyInPandas(solve, "interval_id int, u string, v string, rho double, block_id string, size long")
+
+
+def rated_blocks(assoc: DataFrame, engine: str = "auto", max_interval_edges: int = INTERVAL_EDGES) -> DataFrame:
+    """(interval_id, u, v, rho, block_id, size): the blocks with the correlations and the number of edges of each.
+
+    ``auto`` solves an interval of up to ``max_interval_edges`` edges in one task and sends larger ones to :func:`blocks`."""
+    rated = assoc.select("interval_id", "u", "v", "rho").where("interval_id is not null")
+    small, rated = _by_size(rated, max_interval_edges) if engine == "auto" else (None, rated)
+    if rated is None:
+        return _by_interval(small)
+    size = F.count("*").over(Window.partitionBy("interval_id", "block_id"))
+    large = rated.join(cut(blocks(rated, engine)), ["interval_id", "u", "v"]).withColumn("size", size)
+    large = large.select("interval_id", "u", "v", "rho", "block_id", "size")
+    return large if small is None else large.unionByName(_by_interval(small))
+
+
 def _distributed(edges: DataFrame) -> DataFrame:
     """Set at a time, for components too large for one task: a breadth-first spanning tree, subtree sizes,
     preorder numbers and low/high marks by joins, then components of an auxiliary graph on tree edges."""
@@ -162,19 +241,19 @@ def clusters(assoc: DataFrame, mode: str = "blocks_and_trees", engine: str = "au
         part = graph_components(assoc).select("interval_id", F.col("keyword").alias("u"), F.col("component").alias("name"))
         tagged = rated.join(part, ["interval_id", "u"])
     else:
-        found = cut(blocks(assoc, engine))
-        size = found.groupBy("interval_id", "block_id").agg(F.count("*").alias("size"))
-        sized = found.join(size, ["interval_id", "block_id"])
-        named = sized.where("size > 1").select("interval_id", "u", "v", F.concat(F.lit("b:"), "block_id").alias("name"))
-        single = sized.where("size = 1").select("interval_id", "u", "v", "block_id")
-        if mode == "blocks_and_bridges":
-            named = named.unionByName(single.select("interval_id", "u", "v", F.concat(F.lit("s:"), "block_id").alias("name")))
+        found = rated_blocks(assoc, engine)
+        block = F.concat(F.lit("b:"), "block_id").alias("name")
+        if mode == "blocks":
+            tagged = found.where("size > 1").select("interval_id", "u", "v", "rho", block)
+        elif mode == "blocks_and_bridges":
+            tagged = found.select("interval_id", "u", "v", "rho", F.concat(F.when(F.col("size") > 1, F.lit("b:")).otherwise(F.lit("s:")), "block_id").alias("name"))
         elif mode == "blocks_and_trees":
+            found = cut(found)
+            single = found.where("size = 1").select("interval_id", "u", "v", "rho")
             part = graph_components(single).select("interval_id", F.col("keyword").alias("u"), F.concat(F.lit("t:"), "component").alias("name"))
-            named = named.unionByName(single.join(part, ["interval_id", "u"]).select("interval_id", "u", "v", "name"))
-        elif mode != "blocks":
+            tagged = found.where("size > 1").select("interval_id", "u", "v", "rho", block).unionByName(single.join(part, ["interval_id", "u"]).select("interval_id", "u", "v", "rho", "name"))
+        else:
             raise ValueError(mode)
-        tagged = rated.join(named, ["interval_id", "u", "v"])
     grouped = tagged.groupBy("interval_id", "name").agg(F.array_sort(F.flatten(F.collect_list(F.array("u", "v")))).alias("all"), F.sort_array(F.collect_list(F.struct("u", "v", "rho"))).alias("edges"))
     return grouped.select("interval_id", F.xxhash64("interval_id", "name").alias("cluster_id"), F.array_sort(F.array_distinct("all")).alias("keywords"), "edges")
 
