@@ -74,3 +74,15 @@ def test_the_pair_table_is_not_exchanged(spark):
     plan = pipeline.from_presence(p, n, 2)._jdf.queryExecution().executedPlan().toString()
     above = plan[: plan.index("MapInArrow")]
     assert "hashpartitioning" not in above and "HashAggregate" not in above
+
+
+def test_a_large_vocabulary_leaves_no_exchange_of_postings_beside_the_tiles(spark, monkeypatch):
+    p, n = _posts(spark)
+    cols = ("interval_id", "u", "v", "co", "du", "dv")
+    want = _rows(cooccur.marked_pairs(p, "emit", 2), *cols)
+    monkeypatch.setattr(tiles, "VOCABULARY", 10)
+    told, _ = tiles.tiled(p, n, 2)
+    plan = told._jdf.queryExecution().executedPlan().toString()
+    below = plan[plan.rindex("MapInArrow") :]
+    assert "Join" not in below and "Exchange" not in below
+    assert _rows(tiles.marked_pairs(p, n, 2), *cols) == want
