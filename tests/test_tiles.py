@@ -86,3 +86,14 @@ def test_a_large_vocabulary_leaves_no_exchange_of_postings_beside_the_tiles(spar
     below = plan[plan.rindex("MapInArrow") :]
     assert "Join" not in below and "Exchange" not in below
     assert _rows(tiles.marked_pairs(p, n, 2), *cols) == want
+
+
+def test_postings_travel_once_a_keyword(spark, monkeypatch):
+    p, _ = _posts(spark)
+    p = p.coalesce(1)
+    for rows in (1 << 20, 50):
+        monkeypatch.setattr(tiles, "GATHERED", rows)
+        met = tiles._postings(p)
+        assert _rows(met.select("interval_id", F.explode("posts").alias("post_id"), "keyword"), "interval_id", "post_id", "keyword") == _rows(p.where("keyword is not null"), "interval_id", "post_id", "keyword")
+    monkeypatch.setattr(tiles, "GATHERED", 1 << 20)
+    assert tiles._postings(p).count() == p.where("keyword is not null").select("interval_id", "keyword").distinct().count()
