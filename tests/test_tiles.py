@@ -1,9 +1,11 @@
 import random
+import time
 
 from pyspark.sql import functions as F
 
 from chronoclust import pipeline
 from chronoclust.operators import association, cooccur, tiles
+from chronoclust.plans.durable import cut, release
 
 
 def _posts(spark, seed=5):
@@ -97,3 +99,16 @@ def test_postings_travel_once_a_keyword(spark, monkeypatch):
         assert _rows(met.select("interval_id", F.explode("posts").alias("post_id"), "keyword"), "interval_id", "post_id", "keyword") == _rows(p.where("keyword is not null"), "interval_id", "post_id", "keyword")
     monkeypatch.setattr(tiles, "GATHERED", 1 << 20)
     assert tiles._postings(p).count() == p.where("keyword is not null").select("interval_id", "keyword").distinct().count()
+
+
+def test_release_deletes_the_shuffles_of_the_plan_dropped_last(spark):
+    shuffles = lambda: set(spark.sparkContext._jsc.sc().env().mapOutputTracker().shuffleStatuses().keys().mkString(",").split(","))
+    before = shuffles()
+    kept = cut(spark.range(1000).groupBy((F.col("id") % 7).alias("k")).count())
+    made = shuffles() - before
+    assert made
+    release(spark, settle=True)
+    end = time.monotonic() + 5
+    while shuffles() & made and time.monotonic() < end:
+        time.sleep(0.2)
+    assert not shuffles() & made and kept.count() == 7
