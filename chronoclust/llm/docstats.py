@@ -9,6 +9,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..plans.workers import tidy
 from .textblocks import blocks, mix, words
 
 _SPACES = b" \t\n\r\x0b\x0c"
@@ -83,4 +84,4 @@ def with_counts(docs: DataFrame, keep: dict[str, str], text_col: str) -> DataFra
             table = np.concatenate(found) if found else np.zeros((0, len(COUNTS)), np.int64)
             yield pa.RecordBatch.from_arrays([*batch.columns[:n], *[pa.array(table[:, i]) for i in range(len(COUNTS))]], names=[*keep, *COUNTS])
 
-    return picked.mapInArrow(run, ", ".join([f"`{c}` {t}" for c, t in keep.items()] + [f"{c} long" for c in COUNTS]))
+    return picked.mapInArrow(tidy(run), ", ".join([f"`{c}` {t}" for c, t in keep.items()] + [f"{c} long" for c in COUNTS]))

@@ -22,10 +22,13 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..plans.workers import tidy
 from .vocabularies import batches_of, encoder
 
 WINDOW = 4096
 PARTITION_WINDOWS = 1 << 40
+#: Rows whose texts are Python strings at once.
+ROWS = 512
 
 
 def best_fill(lengths: dict[int, int], capacity: int) -> tuple[int, dict[int, int]]:
@@ -150,7 +153,7 @@ def packed(docs: DataFrame, vocabulary: str, id_col: str = "doc_id", text_col: s
             return out
 
         packer = Packer(emit, window, first=TaskContext.get().partitionId() * PARTITION_WINDOWS)
-        for batch in batches:
+        for batch in (b.slice(i, ROWS) for b in batches for i in range(0, b.num_rows, ROWS)):
             keys, texts, at = batch.column(0).to_pylist(), [t or "" for t in batch.column(1).to_pylist()], 0
             for part in batches_of(texts):
                 pieces = [enc.pieces(t) for t in part]
@@ -163,7 +166,8 @@ def packed(docs: DataFrame, vocabulary: str, id_col: str = "doc_id", text_col: s
                 if len(rows[0]) >= 4096:
                     yield flush()
         packer.finish()
+        enc.forget()
         yield flush()
 
     schema = ", ".join(f"{n} long" for n in names[:7]) + ", ids array<int>" * with_ids
-    return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text")).mapInArrow(run, schema)
+    return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text")).mapInArrow(tidy(run), schema)

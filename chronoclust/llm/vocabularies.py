@@ -11,6 +11,7 @@ from __future__ import annotations
 
 import re
 from functools import lru_cache
+from itertools import islice
 
 import numpy as np
 
@@ -39,6 +40,12 @@ def _is_word_level(kind: dict) -> bool:
     return "Lowercase" in str(kind["normalizer"]) and len(split) == 1 and split[0]["pattern"].get("Regex") == _WORD_PATTERN and bool(kind["model"].get("end_of_word_suffix"))
 
 
+#: Pre-tokens that are encoded in one call of the library.
+TOGETHER = 8192
+#: Pre-tokens that a worker keeps between two tasks.
+KEPT = 65_536
+
+
 class Encoder:
     """``pieces(text)``: pre-tokens of a plain text or None; ``ids``: remembered ids of a pre-token."""
 
@@ -72,10 +79,11 @@ class Encoder:
         """Remember the ids of pre-tokens; the memory is emptied when full, which costs time only."""
         if len(self.ids) + len(unknown) > self._most:
             self.ids, self.counts = {}, {}
-        together = [w for w in unknown if not w.isspace()]
-        for word in unknown.difference(together):
+        solid = [w for w in unknown if not w.isspace()]
+        for word in unknown.difference(solid):
             self._remember(word, np.array(self.library.encode(word, add_special_tokens=False).ids, "<u4"))
-        if together:
+        for begin in range(0, len(solid), TOGETHER):
+            together = solid[begin : begin + TOGETHER]
             # One call for all: a line feed between two pre-tokens leaves their own split as it is.
             found = np.array(self.library.encode_batch_fast(["\n".join(together)], add_special_tokens=False)[0].ids, "<u4")
             if self._feed is None:
@@ -94,6 +102,12 @@ class Encoder:
     def _remember(self, word: str, found: np.ndarray) -> None:
         self.ids[word], self.counts[word] = found.tobytes(), len(found)
 
+    def forget(self, kept: int = KEPT) -> None:
+        """Remember the first ``kept`` pre-tokens only: those learned first are the frequent ones."""
+        if len(self.ids) > kept:
+            self.ids = dict(islice(self.ids.items(), kept))
+            self.counts = {w: self.counts[w] for w in self.ids}
+
     def ready(self, texts: list[list[str]]) -> None:
         """After this call all pre-tokens of ``texts`` are remembered."""
         known, new = self.ids, set()
