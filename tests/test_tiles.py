@@ -112,3 +112,19 @@ def test_release_deletes_the_shuffles_of_the_plan_dropped_last(spark):
     while shuffles() & made and time.monotonic() < end:
         time.sleep(0.2)
     assert not shuffles() & made and kept.count() == 7
+
+
+def test_no_pair_is_exchanged_for_its_names(spark, monkeypatch):
+    p, n = _posts(spark)
+    cols = ("interval_id", "u", "v", "co", "du", "dv")
+    want = _rows(cooccur.marked_pairs(p, "emit", 2), *cols)
+    monkeypatch.setattr(tiles, "VOCABULARY", 10)
+    monkeypatch.setattr(tiles, "NAMED", 7, raising=False)
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
+    try:
+        told = pipeline.from_presence(p, n, 2)
+        plan = told._jdf.queryExecution().executedPlan().toString()
+        assert "hashpartitioning" not in plan[: plan.index("MapInArrow")]
+        assert _rows(told, *cols) == want
+    finally:
+        spark.conf.unset("spark.sql.autoBroadcastJoinThreshold")
