@@ -128,3 +128,27 @@ def test_no_pair_is_exchanged_for_its_names(spark, monkeypatch):
         assert _rows(told, *cols) == want
     finally:
         spark.conf.unset("spark.sql.autoBroadcastJoinThreshold")
+
+
+def test_lists_travel_in_few_bytes():
+    import numpy as np
+    import pyarrow as pa
+
+    rng = np.random.default_rng(11)
+    posts = [np.unique(4000 - rng.zipf(1.2, 300).clip(1, 4000)) for _ in range(200)] + [np.array([0, 3999])]
+    df = np.bincount(np.concatenate(posts), minlength=4000).clip(1)
+    layout = tiles.Layout([(int(d), int((df == d).sum())) for d in set(df.tolist())], len(posts), None, 0)
+    batch = pa.RecordBatch.from_arrays([pa.array(np.zeros(len(posts), np.int32)), pa.array([x.tolist() for x in posts], pa.list_(pa.int32()))], names=["interval_id", "places"])
+    (told,) = tiles._split({0: layout})(iter([batch]))
+    doc, ids = np.repeat(np.arange(len(posts)), [len(x) for x in posts]), np.concatenate(posts)
+    _, start, to = tiles._suffixes(ids, doc, layout)
+    sent = int((to - start).sum())
+    assert sent and sum(map(len, told.column(1).to_pylist())) < 2 * sent
+
+
+def test_lists_arrive_as_they_were():
+    import numpy as np
+
+    for lists in ([[0]], [[5], [0, 127, 128, 16_383, 16_384, 2_097_152, 300_000_000, 2**31 - 1]], [[2**31 - 2, 2**31 - 1]] * 3 + [[0, 1]]):
+        ids, lengths = tiles._heard(tiles._told(np.concatenate(lists).astype(np.int64), np.array([len(x) for x in lists])))
+        assert ids.tolist() == sum(lists, []) and lengths.tolist() == [len(x) for x in lists]
